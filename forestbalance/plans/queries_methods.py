@@ -203,7 +203,7 @@ def _cuts(ge, part, new, n):
     return a.join(new.agg((F.count_distinct("vtx") == n).alias("complete"), F.lit(1).alias("k")), "k").select((F.col("after") < F.col("before")).alias("lower_cut"), "complete")
 
 
-@query("SELECT CAST(p AS INTEGER) AS p, CAST(p + 1 AS INTEGER) AS q, round(f, 6) AS flow FROM (VALUES (0, 5.0), (1, 4.0), (2, 3.0)) t(p, f)")
+@query("SELECT CAST(p AS INTEGER) AS p, CAST(p + 1 AS INTEGER) AS q, round(CAST(f AS DOUBLE), 6) AS flow FROM (VALUES (0, 5.0), (1, 4.0), (2, 3.0)) t(p, f)")
 def diffusive_flow_path(s, d):
     """On a path of parts the flow over a link is the surplus before it."""
     h = s.createDataFrame([(0, 1, 1), (1, 2, 1), (2, 3, 1)], "p int, q int, w long")

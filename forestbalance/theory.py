@@ -30,8 +30,8 @@ def snap_to_roots(leaves: DataFrame, leaf_part: DataFrame, budget: int) -> DataF
     """(vtx, p): a partition of leaves made to keep roots whole.
 
     A root inside one part stays there. A cut root goes to the part that owns most of its border, so that the boundary
-    follows the shorter side, unless the leaves that one part has then taken from another exceed the budget (the leaves of
-    a root); then the boundary takes the longer side. Cut roots are met in order of their ids; only their summaries, which
+    follows the shorter side, unless the leaves that one part has then taken from another exceed the budget (half the leaves
+    of a root); then the boundary takes the longer side. Cut roots are met in order of their ids; only their summaries, which
     grow with the cut and not with the mesh, go to one task.
     """
 
