@@ -172,7 +172,7 @@ def recursive(g: Graph, shares: list[float], order_of, base: int = 0) -> np.ndar
 def fiedler(g: Graph, dense: int = 600, iterations: int = 200, tolerance: float = 1e-4) -> np.ndarray:
     """Second eigenvector of the Laplacian of a connected graph; sign: the first vertex is not positive.
 
-    Dense up to ``dense`` vertices, beyond by Lanczos steps with full orthogonalisation.
+    Dense up to ``dense`` vertices, beyond by Lanczos steps with full orthogonalisation, from the contracted graph's vector.
     """
     n = g.n
     if n < 2:
@@ -186,7 +186,13 @@ def fiedler(g: Graph, dense: int = 600, iterations: int = 200, tolerance: float
     else:
         one = np.ones(n) / np.sqrt(n)
         top = 2 * degree.max()
-        x = np.sin(1.0 + np.arange(n) * 0.7548776662466927)
+        # The eigenvector of the contracted graph is a start near the solution.
+        graphs, maps = series(Graph(g.ptr, g.nbr, g.ew, np.ones(n, np.int64)), dense // 2)
+        x = fiedler(graphs[-1], max(dense, graphs[-1].n))
+        for number in reversed(maps):
+            x = x[number]
+        for _ in range(10):
+            x = 0.5 * x + 0.5 * np.bincount(s, g.ew * x[g.nbr], n) / np.maximum(degree, 1)
         x -= one * (one @ x)
         basis, diagonal, off = [x / np.linalg.norm(x)], [], []
         for k in range(min(n - 1, iterations)):
