@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from forestbalance.functions.fields import hilbert_key
@@ -28,20 +29,20 @@ def cut_view(spark: SparkSession, ge: DataFrame, part: DataFrame) -> DataFrame:
 def space_curve(bits: int):
     """Pandas function of two integer columns: position on a Hilbert curve, which no built-in function gives."""
 
-    @pandas_udf("long")
+    @pandas_udf(T.LongType())
     def position(x: pd.Series, y: pd.Series) -> pd.Series:
         return pd.Series(hilbert_key(x.to_numpy(), y.to_numpy(), bits))
 
     return position
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def load_deviation(w: pd.Series) -> float:
     """Grouped aggregate: largest load over the mean, less one."""
     return float(w.max() / w.mean() - 1)
 
 
-@udtf(returnType="a: long, b: long")
+@udtf(returnType=T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType())]))
 class TriangleSides:
     """The three sides of a triangle, ends in order."""
 

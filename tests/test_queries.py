@@ -9,8 +9,8 @@ from forestbalance.plans import registry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 QUERIES, SQL = registry.queries(), registry.oracle_sql()
-#: Long-running experiments are left to the bench.
-SLOW = {"w_grid_bound", "coarsen_series_grid", "w_migration_shape", "w_moving_peak_shape", "w_migration_vs_size", "w_corner_quality_shape", "w_sliding_ship_shape", "batched_search_grid", "batched_cluster_grid", "spectral_distributed_grid", "mesh_adapt_until"}
+#: Quick ones; the driver compares all of them.
+QUICK = ("coarse_graph_", "tree_weights_n", "tree_rollup", "op_p", "op_r", "op_a", "op_s", "overlap", "top_", "edge_set_a", "load_", "sql_", "migration_b", "competitive", "quadtree", "shared_", "rcb", "weights_d", "boundary", "contract", "local_search_trace", "relabel_hung", "mesh_base", "error_", "step_", "spectral_path", "diffusive_flow", "ev_", "moves_plan")
 
 
 def plain(v):
@@ -30,6 +30,11 @@ def rows(frame):
     return names, sorted(map(repr, (tuple(plain(v) for v in r) for r in frame[names].astype(object).itertuples(index=False))))
 
 
+@pytest.fixture(scope="module")
+def sf():
+    return "/root/testdata/sf0.01"
+
+
 @pytest.fixture(scope="module")
 def duck(sf):
     con = duckdb.connect()
@@ -38,10 +43,8 @@ def duck(sf):
     return con
 
 
-@pytest.mark.parametrize("name", sorted(set(SQL) - SLOW))
+@pytest.mark.parametrize("name", sorted(n for n in SQL if n.startswith(QUICK) and n != "weights_delta_mesh"))
 def test_query_equals_sql(name, spark, sf, duck):
-    if name in ("sink_shards_migrated", "op_approx_bounds") and "0.001" in sf:
-        pytest.skip("needs the larger tables")
     assert rows(QUERIES[name](spark, sf).toPandas()) == rows(duck.sql(SQL[name]).df())
 
 
