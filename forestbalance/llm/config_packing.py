@@ -23,7 +23,7 @@ from .common import TwoGenerations, map_rows, materialise
 from .token_counts import PLAIN, open_tokenizer
 
 #: Distinct words a task remembers in each of two generations.
-REMEMBERED = 200_000
+REMEMBERED = 400_000
 
 
 class WordEncoder:
@@ -33,13 +33,40 @@ class WordEncoder:
         self.tokenizer = open_tokenizer(path)
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.cache = TwoGenerations(remembered)
+        self.marks = dict(zip(",.;:!?", self._library(list(",.;:!?"))))
+        # How the byte-level splitter names bytes, asked of the library itself.
+        from tokenizers import pre_tokenizers
+
+        level = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
+        self.byte_names = {}
+        for c in map(chr, [*range(33, 127), *range(161, 592)]):
+            self.byte_names.update(zip(c.encode(), level.pre_tokenize_str(c)[0][0]))
 
     def _library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def _words(self, words: list[str]) -> list[bytes]:
+        """Ids of lower-case words. A word of letters is one piece for the library's model, and a mark at its end another;
+        only other words need the library's normaliser and splitter."""
+        split = [(w, "") if w.isalpha() else (w[:-1], w[-1]) if w[-1] in self.marks and w[:-1].isalpha() else (None, w) for w in words]
+        other = [w for core, w in split if core is None]
+        whole = dict(zip(other, self._library(other))) if other else {}
+        young, old, fresh = self.cache.young, self.cache.old, {}
+        out = []
+        for core, tail in split:
+            if core is None:
+                out.append(whole[tail])
+                continue
+            ids = young.get(core) or old.get(core) or fresh.get(core)
+            if ids is None:
+                piece = core if core.isascii() else "".join(map(self.byte_names.__getitem__, core.encode()))
+                ids = fresh[core] = np.array([t.id for t in self.tokenizer.model.tokenize(piece)], "<u4").tobytes()
+            out.append(ids + self.marks[tail] if tail else ids)
+        return out
+
     def __call__(self, texts: list[str]) -> list[bytes]:
         words = [t.lower().split() if PLAIN.fullmatch(t) and not any(s in t for s in self.special) else None for t in texts]
-        known = self.cache.ready(set().union(*(w for w in words if w)), self._library)
+        known = self.cache.ready(set().union(*(w for w in words if w)), self._words)
         get = known.__getitem__
         return [self._library([t])[0] if w is None else b"".join(map(get, w)) for t, w in zip(texts, words)]
 
@@ -55,14 +82,17 @@ def encoder(path: str, remembered: int = REMEMBERED) -> WordEncoder:
 
 
 def dearest(price: np.ndarray, lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
-    """Unbounded knapsack: the best value for each room, and the length taken first (its index, -1: leave one token free)."""
+    """Unbounded knapsack: the best value for each room, and the length taken first (its index, -1: leave one token free).
+
+    Of equal values the longest length is taken: short ones fit anywhere later.
+    """
     best, taken = np.zeros(capacity + 1), np.full(capacity + 1, -1)
     upto = np.searchsorted(lengths, np.arange(capacity + 1), "right")
     for room in range(1, capacity + 1):
         best[room] = best[room - 1]
         if k := upto[room]:
             value = best[room - lengths[:k]] + price[:k]
-            j = int(value.argmax())
+            j = k - 1 - int(value[::-1].argmax())
             if value[j] > best[room]:
                 best[room], taken[room] = value[j], j
     return best, taken
@@ -83,7 +113,7 @@ def _contents(first: int, lengths: np.ndarray, taken: np.ndarray, capacity: int)
 
 def covering_solution(lengths: np.ndarray, counts: np.ndarray, capacity: int, steps: int, rate: float) -> list[tuple[float, dict[int, int]]]:
     """Fractional configurations that cover the histogram in about the proportions asked for, the most used first."""
-    price = lengths / capacity
+    price = lengths.astype(float)
     covered = np.zeros(len(lengths))
     used: dict[tuple, list] = {}
     for _ in range(steps):
@@ -95,7 +125,7 @@ def covering_solution(lengths: np.ndarray, counts: np.ndarray, capacity: int, st
             used.setdefault(key, [0.0, held])[0] += most
             for i, n in held.items():
                 covered[i] += most * n
-        price = lengths / capacity * np.exp(-rate * (covered / counts - (covered / counts).mean()))
+        price = lengths * np.exp(-rate * (covered / counts - (covered / counts).mean()))
     return sorted(((x, c) for x, c in used.values()), key=lambda u: (-u[0], sorted(u[1].items())))
 
 
