@@ -62,14 +62,14 @@ def w_corner_quality_grid(s, d):
 
 @query()
 def w_scratch_migration(s, d):
-    """Growing meshes, each then refined in a small region: what scratch partitions move, raw and permuted."""
-    return W.mesh_series(s, "growth", [("scratch", p) for p in (4, 8, 16)], n=24, steps=3)
+    """Growing irregular meshes, each then refined in a small region: what scratch partitions of the leaves move, raw and permuted."""
+    return W.mesh_series(s, "growth", [("scratch", p) for p in (4, 8)], n=16, steps=3, fine=True, jitter=3)
 
 
 @query()
 def w_incremental_migration(s, d):
     """The same meshes under the migration-aware repartitioner."""
-    return W.mesh_series(s, "growth", [("forest", p) for p in (4, 8, 16)], n=24, steps=3)
+    return W.mesh_series(s, "growth", [("forest", p) for p in (4, 8)], n=16, steps=3, jitter=3)
 
 
 @query("SELECT true AS far_less, true AS permuted_less, true AS near_estimate")
@@ -85,7 +85,7 @@ def w_migration_shape(s, d):
 @query()
 def w_moving_peak_mesh(s, d):
     """A peak crosses the square; the mesh is refined before it and coarsened behind it."""
-    return W.mesh_series(s, "peak", [(m, p) for m in ("scratch", "relabelled", "forest") for p in (4, 8)], n=20, steps=20, tolerance=0.02, deepest=5)
+    return W.mesh_series(s, "peak", [(m, p) for m in ("scratch", "relabelled", "forest") for p in (4, 8)], n=16, steps=12, tolerance=0.02, deepest=5, fine=True, jitter=3)
 
 
 @query("SELECT true AS less_than_relabelled, true AS less_than_scratch, true AS cut_alike, true AS balanced")
