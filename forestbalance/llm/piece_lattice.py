@@ -9,8 +9,10 @@ its next ones change the chunks that lose least.
 from __future__ import annotations
 
 import heapq
+import math
 import re
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -23,7 +25,7 @@ MARK = "▁"
 CHUNK = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
 BYTE = re.compile(r"<0x([0-9A-F]{2})>")
 #: Distinct chunks a task remembers in each of two generations.
-REMEMBERED = 120_000
+REMEMBERED = 250_000
 
 
 class PieceLattice:
@@ -50,32 +52,43 @@ class PieceLattice:
                     raise ValueError("pieces across words are not supported")
                 self.pieces[name] = (i, model.get_score(i))
         self.unknown = model.unk_id()
-        self.longest = max(map(len, self.pieces))
+        # Every beginning of a piece: None, or the piece itself where it is one.
+        self.walk: dict = {p[:k]: None for p in self.pieces for k in range(1, len(p))}
+        self.walk |= {p: ((i,), x) for p, (i, x) in self.pieces.items()}
         self.byte_score = min(s for _, s in self.pieces.values()) - 10
         self.letters = {p for p in self.pieces if len(p) == 1}
 
-    def edges_to(self, chunk: str, end: int) -> list[tuple[int, tuple[int, ...], float]]:
-        """(start, ids, score) of the pieces that end at ``end``, the longest first."""
-        found = []
-        get = self.pieces.get
-        for start in range(max(0, end - self.longest), end):
-            if hit := get(chunk[start:end]):
-                found.append((start, (hit[0],), hit[1]))
-        if chunk[end - 1] not in self.letters:
-            data = chunk[end - 1].encode()
-            ids = tuple(self.bytes.get(b, self.unknown) for b in data)
-            found.append((end - 1, ids, self.byte_score * len(ids)))
-        return found
+    def lattice(self, chunk: str) -> tuple[list[list[tuple[int, tuple[int, ...], float]]], list[float]]:
+        """For each end the edges (start, ids, score) into it, the longest first, and the best score of each prefix."""
+        size = len(chunk)
+        into: list[list] = [[] for _ in range(size + 1)]
+        ahead = [-math.inf] * (size + 1)
+        ahead[0] = 0.0
+        get, letters = self.walk.get, self.letters
+        for start in range(size):
+            base = ahead[start]
+            for end in range(start + 1, size + 1):
+                hit = get(chunk[start:end], 0)
+                if hit is None:
+                    continue
+                if not hit:
+                    break
+                ids, score = hit
+                into[end].append((start, ids, score))
+                score += base
+                if score > ahead[end]:
+                    ahead[end] = score
+            if chunk[start] not in letters:
+                ids = tuple(self.bytes.get(b, self.unknown) for b in chunk[start].encode())
+                score = self.byte_score * len(ids)
+                into[start + 1].append((start, ids, score))
+                ahead[start + 1] = max(ahead[start + 1], base + score)
+        return into, ahead
 
     def n_best(self, chunk: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
         """The n best segmentations of a chunk, best first; fewer if there are fewer."""
         size = len(chunk)
-        edges: list[list] = [[]]
-        ahead = [0.0]
-        for end in range(1, size + 1):
-            into = self.edges_to(chunk, end)
-            edges.append(into)
-            ahead.append(max(ahead[s] + x for s, _, x in into))
+        edges, ahead = self.lattice(chunk)
         if n == 1:
             out: list[tuple[int, ...]] = []
             at = size
@@ -136,12 +149,13 @@ class Encoder:
         self.cache = TwoGenerations(remembered)
 
     def learn(self, new: list[str]) -> list[tuple]:
+        """(ids, pieces, score, loss of the second choice, all choices as (loss, ids)) of each chunk."""
         made = []
         for chunk in new:
             found = self.lattice.n_best(chunk, self.n)
-            ids = [np.array(i, "<i4").tobytes() for _, i in found]
-            top = found[0][0]
-            made.append((ids[0], len(found[0][1]), top, top - found[1][0] if len(found) > 1 else np.inf, tuple((top - s, i) for (s, _), i in zip(found, ids))))
+            top, first = found[0]
+            choices = tuple([(top - s, array("i", i).tobytes()) for s, i in found])
+            made.append((choices[0][1], len(first), top, choices[1][0] if len(choices) > 1 else math.inf, choices))
         return made
 
     def __call__(self, texts: list[str]) -> list[list[tuple[float, bytes]]]:
