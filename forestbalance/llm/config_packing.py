@@ -39,7 +39,8 @@ class WordEncoder:
 
         level = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
         self.byte_names = {}
-        for c in map(chr, [*range(33, 127), *range(161, 592)]):
+        # All of two bytes, and one character for each longer lead byte: lower case may leave the range of PLAIN.
+        for c in map(chr, [*range(33, 127), *range(161, 0x801), *range(0x1000, 0x10000, 0x1000), *range(0x10000, 0x110000, 0x40000), 0x100000]):
             self.byte_names.update(zip(c.encode(), level.pre_tokenize_str(c)[0][0]))
 
     def _library(self, texts: list[str]) -> list[bytes]:

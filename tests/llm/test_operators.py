@@ -354,3 +354,11 @@ def test_pipeline_stages(spark, sf, docs, none):
         assert stage(spark, none, sf).count() == 0
     left = {r["doc_id"] for r in kept.collect()}
     assert 0 in left and not left & {1, 2, 4, 5} and ({9, 10} & left)
+
+
+def test_packing_words_whose_lower_case_leaves_latin():
+    own = pack.WordEncoder(queries.tokenizer_path("word_bpe_49k.json"))
+    texts = [f"a{chr(c)}b {chr(c)} x{chr(c)}, end." for c in range(0xA1, 0x250)]
+    assert own(texts) == own._library(texts)
+    # Every byte that UTF-8 uses has a name.
+    assert set(own.byte_names) >= {b for c in range(0x110000) if c > 0x20 and c not in (0x7F, *range(0x80, 0xA1)) and not 0xD800 <= c < 0xE000 for b in chr(c).encode()}
