@@ -362,3 +362,61 @@ def test_packing_words_whose_lower_case_leaves_latin():
     assert own(texts) == own._library(texts)
     # Every byte that UTF-8 uses has a name.
     assert set(own.byte_names) >= {b for c in range(0x110000) if c > 0x20 and c not in (0x7F, *range(0x80, 0xA1)) and not 0xD800 <= c < 0xE000 for b in chr(c).encode()}
+
+
+def _grams(text):
+    words = (text or "").lower().split()
+    return {tuple(words[k : k + 5]) for k in range(max(1, len(words) - 4))} if words else set()
+
+
+def _edited(seed, n, edits):
+    r = np.random.default_rng(seed)
+    words = prose(seed, n).split()
+    for at in r.choice(n, edits, replace=False):
+        words[at] = f"new{r.integers(1 << 30)}"
+    return " ".join(words)
+
+
+def _components(texts):
+    sets, top = [_grams(t) for t in texts], list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if sets[i] == sets[j] or 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j]):
+                a, b = top[i], top[j]
+                top = [min(a, b) if t in (a, b) else t for t in top]
+    return top
+
+
+def test_pipeline_removes_near_copies_at_similarity_0_8(spark):
+    import corpus_pipeline
+
+    # Single copies with 1 to 14 edited words of 250: similarities from 0.98 to 0.6.
+    texts = [t for seed in range(60) for t in (prose(100 + seed, 250), _edited(100 + seed, 250, 1 + seed % 14))]
+    texts += [None, "", "two words", "Two  words", "other words"]
+    want = _components(texts)
+    assert sum(w != k for k, w in enumerate(want)) > 20
+    rows = spark.createDataFrame([(k, t, "en", "s", 0, "", "", "", "") for k, t in enumerate(texts)], SCHEMA)
+    kept = {r["doc_id"] for r in corpus_pipeline.near_dedup(spark, rows.repartition(3), "").collect()}
+    assert kept == set(want)
+
+
+def test_links_inside_candidate_groups_are_exact():
+    from forestbalance.llm import near_copies
+
+    r = np.random.default_rng(3)
+    for size in (8, 30, 60):
+        base = r.integers(0, 1 << 60, size)
+        sets, at = [], base.copy()
+        for k in range(120):
+            if k % 10 == 0:
+                at = base.copy()
+            at = at.copy()
+            at[r.integers(0, size, max(1, size // 9))] = r.integers(0, 1 << 60, max(1, size // 9))
+            sets.append(np.unique(at.astype(np.uint64)))
+        top = list(range(len(sets)))
+        for i in range(len(sets)):
+            for j in range(i):
+                if 5 * len(np.intersect1d(sets[i], sets[j])) >= 4 * len(np.union1d(sets[i], sets[j])):
+                    a, b = top[i], top[j]
+                    top = [min(a, b) if t in (a, b) else t for t in top]
+        assert near_copies.linked(sets).tolist() == top
