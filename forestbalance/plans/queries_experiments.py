@@ -63,13 +63,13 @@ def w_corner_quality_grid(s, d):
 @query()
 def w_scratch_migration(s, d):
     """Growing irregular meshes, each then refined in a small region: what scratch partitions of the leaves move, raw and permuted."""
-    return W.mesh_series(s, "growth", [("scratch", p) for p in (4, 8)], n=16, steps=3, fine=True, jitter=3)
+    return W.mesh_series(s, "growth", [("scratch", p) for p in (4, 8, 16)], n=24, steps=3, fine=True, jitter=3)
 
 
 @query()
 def w_incremental_migration(s, d):
     """The same meshes under the migration-aware repartitioner."""
-    return W.mesh_series(s, "growth", [("forest", p) for p in (4, 8)], n=16, steps=3, jitter=3)
+    return W.mesh_series(s, "growth", [("forest", p) for p in (4, 8, 16)], n=24, steps=3, jitter=3)
 
 
 @query("SELECT true AS far_less, true AS permuted_less, true AS near_estimate")
@@ -85,7 +85,7 @@ def w_migration_shape(s, d):
 @query()
 def w_moving_peak_mesh(s, d):
     """A peak crosses the square; the mesh is refined before it and coarsened behind it."""
-    return W.mesh_series(s, "peak", [(m, p) for m in ("scratch", "relabelled", "forest") for p in (4, 8)], n=16, steps=12, tolerance=0.02, deepest=5, fine=True, jitter=3)
+    return W.mesh_series(s, "peak", [(m, p) for m in ("scratch", "relabelled", "forest") for p in (4, 8)], n=20, steps=20, tolerance=0.02, deepest=5, fine=True, jitter=3)
 
 
 @query("SELECT true AS less_than_relabelled, true AS less_than_scratch, true AS cut_alike, true AS balanced")
@@ -97,16 +97,15 @@ def w_moving_peak_shape(s, d):
 
 
 def _event_steps(s, d, n: int = 8) -> DataFrame:
-    """Cells weighted by the day's events and a peak that crosses the cells in 30 days."""
+    """Cells weighted by the day's events and a peak that crosses the cells from the first day of the table to the last."""
     from forestbalance.functions.fields import moving_peak
 
     ev = table(s, d, "events").select("ts", "user_id", "value")
-    day = F.datediff(F.col("ts").cast("date"), F.lit("2024-01-01").cast("date"))
-    first = ev.agg(F.min(F.col("ts").cast("date")).alias("first"), F.lit(1).alias("k"))
-    counted = ev.withColumn("vtx", C.event_cell(n, C.event_users(s, d))).withColumn("k", F.lit(1)).join(first, "k").groupBy(F.datediff(F.col("ts").cast("date"), "first").alias("step"), "vtx").agg(F.count(F.lit(1)).alias("c"))
-    del day
-    cells = C.spine(s, n).withColumn("step", F.explode(F.sequence(F.lit(0), F.lit(29))))
-    peak = moving_peak((2 * F.col("x") + 1) / n - 1, (2 * F.col("y") + 1) / n - 1, F.col("step") / 29.0 - 0.5)
+    day = F.col("ts").cast("date")
+    span = ev.agg(F.min(day).alias("first"), F.datediff(F.max(day), F.min(day)).alias("last"), F.lit(1).alias("k"))
+    counted = ev.withColumn("vtx", C.event_cell(n, C.event_users(s, d))).withColumn("k", F.lit(1)).join(span, "k").groupBy(F.datediff(day, "first").alias("step"), "vtx").agg(F.count(F.lit(1)).alias("c"))
+    cells = _k(C.spine(s, n)).join(span, "k").withColumn("step", F.explode(F.sequence(F.lit(0), F.col("last"))))
+    peak = moving_peak((2 * F.col("x") + 1) / n - 1, (2 * F.col("y") + 1) / n - 1, F.col("step") / F.greatest(F.col("last"), F.lit(1)) - 0.5)
     return cells.join(counted, ["step", "vtx"], "left").select("step", "vtx", (F.greatest(F.coalesce("c", F.lit(0)), F.lit(1)) * (1 + F.floor(63 * peak))).cast("long").alias("w"))
 
 
@@ -115,16 +114,20 @@ def w_moving_peak_events(s, d):
     return W.follow_series(_event_steps(s, d), C.rook_edges(s, 8), [(m, p) for m in ("scratch", "relabelled", "forest") for p in (4, 8)], balance_scale="relative", beta=100.0)
 
 
-def _ship_steps(s, d, n: int = 16, first: int = 4, last: int = 28) -> DataFrame:
-    """Lineitems of the 90 days before each month's start, on cells of price by part: new rows come, old ones go."""
+def _ship_steps(s, d, n: int = 16) -> DataFrame:
+    """Lineitems of the 90 days before each month's start, on cells of price by part: new rows come, old ones go.
+
+    From the first window of three months that the table fills to the one that its last month ends: every row counts.
+    """
     lines = table(s, d, "lineitem").select("l_shipdate", "l_extendedprice", "l_partkey")
     parts = table(s, d, "part").agg(F.max("p_partkey").alias("top"), F.lit(1).alias("k"))
     at = F.months_between(F.trunc(F.col("l_shipdate").cast("date"), "MM"), F.lit("1995-01-01").cast("date")).cast("int")
     cell = (F.floor(F.col("l_extendedprice") * n / 110000) * n + F.expr(f"l_partkey * {n} div (top + 1)")).cast("long")
+    span = lines.agg(F.least(F.min(at) + 3, F.max(at) + 1).alias("first"), (F.max(at) + 1).alias("last"), F.lit(1).alias("k"))
     # A row counts in the three windows after its month.
-    seen = lines.withColumn("k", F.lit(1)).join(parts, "k").select(cell.alias("vtx"), F.explode(F.sequence(at + 1, at + 3)).alias("step")).filter(F.col("step").between(first, last)).groupBy("step", "vtx").agg(F.count(F.lit(1)).alias("c"))
-    cells = C.spine(s, n).withColumn("step", F.explode(F.sequence(F.lit(first), F.lit(last))))
-    return cells.join(seen, ["step", "vtx"], "left").select(F.col("step") - first, "vtx", F.greatest(F.coalesce("c", F.lit(0)), F.lit(1)).cast("long").alias("w")).toDF("step", "vtx", "w")
+    seen = _k(lines).join(parts, "k").select(cell.alias("vtx"), F.explode(F.sequence(at + 1, at + 3)).alias("step")).groupBy("step", "vtx").agg(F.count(F.lit(1)).alias("c"))
+    cells = _k(C.spine(s, n)).join(span, "k").withColumn("step", F.explode(F.sequence("first", "last")))
+    return cells.join(seen, ["step", "vtx"], "left").select(F.col("step") - F.col("first"), "vtx", F.greatest(F.coalesce("c", F.lit(0)), F.lit(1)).cast("long").alias("w")).toDF("step", "vtx", "w")
 
 
 @query()
@@ -142,7 +145,7 @@ def w_sliding_ship_shape(s, d):
 @query()
 def w_static_drift(s, d):
     """A first partition kept: the imbalance of the sliding window beside the repartitioner's."""
-    rows = W.follow_series(_ship_steps(s, d, last=16), C.rook_edges(s, 16), [("static", 8), ("forest", 8)], balance_scale="relative", beta=300.0)
+    rows = W.follow_series(_ship_steps(s, d), C.rook_edges(s, 16), [("static", 8), ("forest", 8)], balance_scale="relative", beta=300.0)
     return rows.select("method", "step", F.round("epsilon", 6).alias("epsilon"))
 
 
@@ -185,7 +188,7 @@ def w_grid_bound(s, d):
 def w_parameter_sweep(s, d):
     """Migration, cut and imbalance for values of alpha and beta, contraction on and off, adjacent moves only."""
     out = None
-    steps = cut_lineage(_event_steps(s, d).filter("step < 8"))
+    steps = cut_lineage(_event_steps(s, d))
     edges = cut_lineage(C.rook_edges(s, 8))
     runs = [{"alpha": a, "beta": 0.8} for a in (0.0, 0.1, 1.0, 10.0)] + [{"alpha": 0.1, "beta": b} for b in (0.0, 0.1, 8.0)] + [{"contraction": False}, {"adjacent_only": True}]
     for run in runs:

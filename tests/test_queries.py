@@ -62,3 +62,24 @@ def test_bad_graphs_are_refused(spark):
         graph_from_query(spark, "SELECT 1 vtx, 1 w UNION ALL SELECT 1, 2", "SELECT 1 src, 1 dst, 1 w")
     with pytest.raises(ValueError):
         graph_from_query(spark, "SELECT 1 vtx, 1 w", "SELECT 1 src, 2 dst, 1 w")
+
+
+def test_ship_windows_hold_every_lineitem(spark, sf):
+    from forestbalance.plans.queries_experiments import _ship_steps
+
+    at = "(year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1"
+    months = dict(duckdb.sql(f"SELECT {at}, count(*) FROM '{sf}/lineitem.parquet' GROUP BY 1").fetchall())
+    first = min(months) + 3
+    want = {k: sum(months.get(first + k - j, 0) for j in (1, 2, 3)) for k in range(max(months) + 2 - first)}
+    got = {r["step"]: r["sum(w)"] for r in _ship_steps(spark, sf, 1).groupBy("step").sum("w").collect()}
+    assert got == want and len(want) == 81
+
+
+def test_event_steps_reach_the_last_day(spark, sf, tmp_path):
+    from forestbalance.plans.queries_experiments import _event_steps
+
+    ev = spark.read.parquet(f"{sf}/events.parquet")
+    later = ev.selectExpr(*(f"{c} + interval 20 days AS {c}" if c == "ts" else c for c in ev.columns))
+    ev.union(later).write.parquet(f"{tmp_path}/events.parquet")
+    steps = [r["step"] for r in _event_steps(spark, str(tmp_path)).select("step").distinct().collect()]
+    assert sorted(steps) == list(range(50))
