@@ -1,14 +1,17 @@
 """Secret scan: fixed patterns, widened by dictionary-primed zstandard novelty.
 
 A string near a sensitive word is a candidate. It is compressed with a dictionary made of common identifiers and the text
-around it; the bytes it adds, against its length, say how little the surroundings explain it. Random keys stay near
-their full length, identifiers and prose shrink.
+around it; the bytes it adds, against those of a random string of its length and alphabet, say how little the surroundings
+explain it. Random keys stay near such a string, whatever their alphabet; identifiers and prose shrink.
 """
 
 from __future__ import annotations
 
+import functools
 import hashlib
+import random
 import re
+import string
 
 import pyarrow as pa
 import zstandard
@@ -54,6 +57,39 @@ def base_spans(text: str) -> list[tuple[int, str, int]]:
     return found
 
 
+#: Alphabets of keys, the smallest that holds a value counts; the marks that join or pad parts of keys do not.
+_D, _L, _U = string.digits, string.ascii_lowercase, string.ascii_uppercase
+ALPHABETS = tuple(sorted((_D, _D + "abcdef", _D + "ABCDEF", _U + "234567", _L + "234567", _L, _U, _L + _D, _U + _D, _L + _U, _L + _U + _D, _L + _U + _D + "+/"), key=len))
+MARKS = str.maketrans("", "", "-_=")
+LONGEST = 4096
+
+
+def _alphabet(value: str) -> int:
+    held = set(value.translate(MARKS))
+    return next(k for k, a in enumerate(ALPHABETS) if held.issubset(a))
+
+
+@functools.lru_cache(65_536)
+def random_bytes(length: int, alphabet: int) -> float:
+    """Bytes that a random string of the alphabet adds to the identifiers; beyond LONGEST in proportion."""
+    if length > LONGEST:
+        return random_bytes(LONGEST, alphabet) * length / LONGEST
+    return length * marginal_ratio("".join(random.Random(length).choices(ALPHABETS[alphabet], k=length)), "")
+
+
+def like_words(value: str) -> bool:
+    """Letters and marks whose case changes at word starts only or never: no compressor tells an unknown word from a key."""
+    letters = [c for c in value if c.isalpha()]
+    if any(c.isdigit() for c in value) or not letters:
+        return False
+    return sum(a.isupper() != b.isupper() for a, b in zip(letters, letters[1:])) < 0.3 * (len(letters) - 1)
+
+
+def novelty(candidate: str, around: str) -> float:
+    """Bytes the candidate adds, for each that a random string of its length and alphabet would add."""
+    return marginal_ratio(candidate, around) * len(candidate) / random_bytes(len(candidate), _alphabet(candidate))
+
+
 def marginal_ratio(candidate: str, around: str) -> float:
     """Compressed bytes that the candidate adds to its surroundings and the identifiers, for each of its bytes."""
     primed = zstandard.ZstdCompressionDict((IDENTIFIERS + " " + around).encode(), dict_type=zstandard.DICT_TYPE_RAWCONTENT)
@@ -63,7 +99,7 @@ def marginal_ratio(candidate: str, around: str) -> float:
 
 
 def novel_spans(text: str, taken: list[tuple[int, str, int]], near: int, window: int, ratio: float) -> list[tuple[int, str, int]]:
-    """Incompressible strings that follow a sensitive word within ``near`` characters and overlap nothing in ``taken``."""
+    """Incompressible strings that follow a sensitive word within ``near`` characters: what ``taken`` leaves of them."""
     found = []
     low = text.lower()
     if not any(w in low for w in HINTS):
@@ -77,14 +113,17 @@ def novel_spans(text: str, taken: list[tuple[int, str, int]], near: int, window:
             if m.start() > word.end() + near:
                 break
             done = m.end()
-            if any(s < m.end() and m.start() < e for s, e in covered):
-                continue
-            value = m[0]
-            if not (any(c.isdigit() for c in value) and any(c.isalpha() for c in value)):
+            parts, begin = [], m.start()
+            for s, e in covered:
+                if s < m.end() and begin < e:
+                    parts += [(begin, s)] if begin < s else []
+                    begin = e
+            parts += [(begin, m.end())] if begin < m.end() else []
+            if not parts or like_words(m[0]):
                 continue
             around = text[max(0, m.start() - window) : m.start()] + text[m.end() : m.end() + window]
-            if marginal_ratio(value, around) >= ratio:
-                found.append((m.start(), "novel", m.end()))
+            if novelty(m[0], around) >= ratio:
+                found += [(s, "novel", e) for s, e in parts]
     return found
 
 

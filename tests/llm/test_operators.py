@@ -420,3 +420,25 @@ def test_links_inside_candidate_groups_are_exact():
                     a, b = top[i], top[j]
                     top = [min(a, b) if t in (a, b) else t for t in top]
         assert near_copies.linked(sets).tolist() == top
+
+
+def test_secrets_of_every_length_and_alphabet():
+    import random
+    import string
+
+    r = random.Random(11)
+    low, up, dig = string.ascii_lowercase, string.ascii_uppercase, string.digits
+    for alphabet in (dig + "ABCDEF", up + "234567", low + dig, low + up + dig, low + up, dig):
+        for size in (16, 32, 64, 96, 200, 400, 1000)[2 * (alphabet == low + up) :]:
+            for _ in range(10):
+                key = "".join(r.choices(alphabet, k=size))
+                text = f"send it as Bearer {key} with the call"
+                spans = secret_novelty.all_spans(text)
+                assert secret_novelty.redact(text, spans) == "send it as Bearer [SECRET] with the call", key
+    for word in ("characteristically", "Verantwortungsbewusstsein", "getUserAuthenticationManager", "com/some/longer/path"):
+        assert not secret_novelty.all_spans(f"the secret is {word} in prose")
+    assert secret_novelty.all_spans("Bearer kQzXvWpLrTbNmHdY")
+    # The rest of a value around a base span is reported too.
+    key = "".join(r.choices(low + up + dig, k=30)) + "AKIA" + "Q7" * 10 + "x" + "".join(r.choices(low + dig, k=9))
+    found = secret_novelty.all_spans("credential " + key)
+    assert [k for _, k, _ in found] == ["novel", "access", "novel"] and found[-1][2] == 11 + len(key)
