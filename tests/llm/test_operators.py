@@ -442,3 +442,11 @@ def test_secrets_of_every_length_and_alphabet():
     key = "".join(r.choices(low + up + dig, k=30)) + "AKIA" + "Q7" * 10 + "x" + "".join(r.choices(low + dig, k=9))
     found = secret_novelty.all_spans("credential " + key)
     assert [k for _, k, _ in found] == ["novel", "access", "novel"] and found[-1][2] == 11 + len(key)
+
+
+def test_a_new_index_is_joined_like_an_old_one(spark, docs, monkeypatch):
+    read, rows = [], exact_index.DigestIndex.rows
+    monkeypatch.setattr(exact_index.DigestIndex, "rows", lambda self: (read.append(1), rows(self))[1])
+    index = exact_index.DigestIndex(spark)
+    assert index.ingest(docs).count() == docs.count() and read
+    index.drop()
