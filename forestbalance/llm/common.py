@@ -8,7 +8,9 @@ import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -51,8 +53,19 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def map_rows(df: DataFrame, source: Column, worker: Callable[[], Callable[[list], list[tuple]]], fields: list[tuple[str, str, pa.DataType]]) -> DataFrame:
-    """Append columns computed from one column, a slice of rows at a time.
+def text_slices(column: pa.Array, most: int) -> Iterator[tuple[int, int]]:
+    """(first row, rows) of slices of at most ``most`` bytes of text, or of one row that has more; null has none."""
+    size = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    ends, at = np.cumsum(size), 0
+    while at < len(size):
+        past = (ends[at - 1] if at else 0) + most
+        end = max(at + 1, int(np.searchsorted(ends, past, "right")))
+        yield at, end - at
+        at = end
+
+
+def map_rows(df: DataFrame, source: Column, worker: Callable[[], Callable[[list], list[tuple]]], fields: list[tuple[str, str, pa.DataType]], most: int | None = None) -> DataFrame:
+    """Append columns computed from one column, a slice of rows at a time: SLICE rows, or of a text column ``most`` bytes.
 
     ``worker()`` runs once per task and returns a function from a list of values to a list of tuples, one field each.
     Columns of ``df`` with the name of an appended field are replaced.
@@ -69,36 +82,12 @@ def map_rows(df: DataFrame, source: Column, worker: Callable[[], Callable[[list]
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         act = worker()
         for batch in batches:
-            for at in range(0, batch.num_rows, SLICE):
-                part = batch.slice(at, SLICE)
+            last = batch.column(batch.num_columns - 1)
+            for at, n in text_slices(last, most) if most else ((k, SLICE) for k in range(0, batch.num_rows, SLICE)):
+                part = batch.slice(at, n)
                 rows = act(part.column(part.num_columns - 1).to_pylist())
                 made = [pa.array(list(col), type=t) for col, t in zip(zip(*rows), types)]
                 yield pa.RecordBatch.from_arrays([*part.columns[:-1], *made], names=[*kept, *names])
 
     return frame.mapInArrow(run, schema)
 
-
-class TwoGenerations:
-    """A bounded cache: a full young generation becomes the old one, and what is used again moves up."""
-
-    def __init__(self, most: int):
-        self.most, self.young, self.old = most, {}, {}
-
-    def ready(self, keys: set, make: Callable[[list], list]) -> dict:
-        """A mapping that holds every one of ``keys``; ``make`` computes the missing ones in one call."""
-        young, old = self.young, self.old
-        missing = keys.difference(young)
-        if missing:
-            fresh = []
-            for k in missing:
-                v = old.get(k)
-                if v is None:
-                    fresh.append(k)
-                else:
-                    young[k] = v
-            if fresh:
-                young.update(zip(fresh, make(fresh)))
-            if len(young) > self.most:
-                self.old, self.young = young, {}
-                return young
-        return young

@@ -10,6 +10,7 @@ Only the histogram (at most ``capacity`` lengths) and the plan, runs of equal co
 
 from __future__ import annotations
 
+import re
 import zlib
 from collections import defaultdict
 
@@ -19,57 +20,70 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import TwoGenerations, map_rows, materialise
+from .common import map_rows, materialise
+from .merge_kernel import Merger
 from .token_counts import PLAIN, open_tokenizer
+from .word_table import Words, WordTable, kinds, spread
 
-#: Distinct words a task remembers in each of two generations.
-REMEMBERED = 400_000
+#: Distinct words a task remembers.
+REMEMBERED = 500_000
+#: Bytes of text that a task encodes at a time.
+AT_ONCE = 4_000_000
+
+
+#: White space, ASCII digits, and ASCII marks but the apostrophe; letters are what remains.
+_SPACES, _DIGITS, _MARKS = b"\t\n\r ", b"0123456789", bytes(c for c in range(33, 127) if not chr(c).isalnum() and c != 39)
+BETWEEN_SPACES, BY_KIND = kinds(_SPACES), kinds(_SPACES, _DIGITS, _MARKS)
+#: Where the splitter's pieces are runs of one kind: all other characters are letters, in lower case too (one is not), and no
+#: apostrophe touches a mark.
+LETTERS = re.compile("[\t\n\r\x20-\x7eÀ-ÖØ-öø-įı-ɏ]*")
+TOUCHING = re.compile(r"'['!-&(-/:-@\[-`{-~]|[!-&(-/:-@\[-`{-~]'")
 
 
 class WordEncoder:
-    """Ids of texts as little-endian bytes. The vocabulary drops white space, so words between spaces encode on their own."""
+    """Ids of texts as little-endian bytes. The vocabulary drops white space and splits letters, digits and marks, so runs of
+    these encode on their own; in texts where that is not sure, words between spaces; unusual ones go to the library whole."""
 
     def __init__(self, path: str, remembered: int = REMEMBERED):
         self.tokenizer = open_tokenizer(path)
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.cache = TwoGenerations(remembered)
-        self.marks = dict(zip(",.;:!?", self._library(list(",.;:!?"))))
-        # How the byte-level splitter names bytes, asked of the library itself.
-        from tokenizers import pre_tokenizers
-
-        level = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
-        self.byte_names = {}
-        # All of two bytes, and one character for each longer lead byte: lower case may leave the range of PLAIN.
-        for c in map(chr, [*range(33, 127), *range(161, 0x801), *range(0x1000, 0x10000, 0x1000), *range(0x10000, 0x110000, 0x40000), 0x100000]):
-            self.byte_names.update(zip(c.encode(), level.pre_tokenize_str(c)[0][0]))
+        self.merger = Merger(self.tokenizer)
+        self.table = WordTable(self._learn, remembered)
 
     def _library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _words(self, words: list[str]) -> list[bytes]:
-        """Ids of lower-case words. A word of letters is one piece for the library's model, and a mark at its end another;
-        only other words need the library's normaliser and splitter."""
-        split = [(w, "") if w.isalpha() else (w[:-1], w[-1]) if w[-1] in self.marks and w[:-1].isalpha() else (None, w) for w in words]
-        other = [w for core, w in split if core is None]
-        whole = dict(zip(other, self._library(other))) if other else {}
-        young, old, fresh = self.cache.young, self.cache.old, {}
-        out = []
-        for core, tail in split:
-            if core is None:
-                out.append(whole[tail])
-                continue
-            ids = young.get(core) or old.get(core) or fresh.get(core)
-            if ids is None:
-                piece = core if core.isascii() else "".join(map(self.byte_names.__getitem__, core.encode()))
-                ids = fresh[core] = np.array([t.id for t in self.tokenizer.model.tokenize(piece)], "<u4").tobytes()
-            out.append(ids + self.marks[tail] if tail else ids)
-        return out
+    def _learn(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray, dict]:
+        """Ids of lower-case words. A word of letters is one piece for the model; others need the normaliser and splitter."""
+        letters = np.array([w.isalpha() for w in (b.decode() for b in words)], bool)
+        own, n = self.merger.merge([w for w, x in zip(words, letters) if x])
+        other = self._library([w.decode() for w, x in zip(words, letters) if not x])
+        counts = np.zeros(len(words), np.int64)
+        counts[letters], counts[~letters] = n, np.fromiter(map(len, other), np.int64, len(other)) // 4
+        ids, begin = np.empty(int(counts.sum()), np.int32), np.cumsum(counts) - counts
+        ids[spread(begin[letters], n)] = own
+        ids[spread(begin[~letters], counts[~letters])] = np.frombuffer(b"".join(other), "<i4")
+        return ids, counts, {}
+
+    def _encode(self, texts: list[str], kind: np.ndarray) -> list[bytes]:
+        words = Words([t.lower().encode() for t in texts], kind)
+        rows = self.table.look_up(words)
+        if not len(rows):
+            return [b""] * len(texts)
+        ids = self.table.ids(rows).astype("<i4", copy=False).tobytes()
+        ends = np.append(0, np.cumsum(4 * self.table.columns["count"][rows]))[words.begin].tolist()
+        return [ids[a:b] for a, b in zip(ends, ends[1:])]
 
     def __call__(self, texts: list[str]) -> list[bytes]:
-        words = [t.lower().split() if PLAIN.fullmatch(t) and not any(s in t for s in self.special) else None for t in texts]
-        known = self.cache.ready(set().union(*(w for w in words if w)), self._words)
-        get = known.__getitem__
-        return [self._library([t])[0] if w is None else b"".join(map(get, w)) for t, w in zip(texts, words)]
+        way = []
+        for t in texts:
+            if not PLAIN.fullmatch(t) or any(s in t for s in self.special):
+                way.append(None)
+            else:
+                way.append(LETTERS.fullmatch(t) is not None and not ("'" in t and TOUCHING.search(t)))
+        fine = iter(self._encode([t for t, x in zip(texts, way) if x], BY_KIND))
+        spaced = iter(self._encode([t for t, x in zip(texts, way) if x is False], BETWEEN_SPACES))
+        return [next(fine) if x else self._library([t])[0] if x is None else next(spaced) for t, x in zip(texts, way)]
 
 
 _encoders: dict[tuple[str, int], WordEncoder] = {}
@@ -212,7 +226,7 @@ def cut_pieces(docs: DataFrame, tokenizer_path: str, text_col: str = "text", id_
     names = (("piece", "int", pa.int32()), ("start", "bigint", pa.int64()), ("length", "bigint", pa.int64()), ("ids_crc32", "bigint", pa.int64()), ("part", "int", pa.int32()), ("rank", "bigint", pa.int64()))
     kind = pa.list_(pa.struct([(n, t) for n, _, t in names]))
     named = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    found = map_rows(named, F.col("text"), worker, [("pieces", f"array<struct<{','.join(f'{n}:{t}' for n, t, _ in names)}>>", kind)])
+    found = map_rows(named, F.col("text"), worker, [("pieces", f"array<struct<{','.join(f'{n}:{t}' for n, t, _ in names)}>>", kind)], AT_ONCE)
     return found.select("doc_id", F.inline("pieces"))
 
 
@@ -221,6 +235,9 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, text_col: str = "text",
 
     Null and empty texts are the end id alone. Documents longer than ``capacity`` are cut, others stay whole. Repeated rows
     are packed each. An empty table gives no rows.
+
+    The driver holds, and tasks are sent, the runs of the plan. Their number follows from the distinct lengths (``capacity`` at
+    most) and the rounds of the plan, not from the documents.
     """
     pieces = materialise(cut_pieces(docs, tokenizer_path, text_col, id_col, capacity, end_id), "pieces")
     counts = materialise(pieces.groupBy("part", "length").agg(F.count(F.lit(1)).alias("n")), "lengths")

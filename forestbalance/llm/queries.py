@@ -28,7 +28,7 @@ def op2_secret_novelty(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
-    return token_counts.count_tokens(docs, tokenizer_path("byte_bpe_50k.json")).select("doc_id", "n_bytes", "n_tokens", "over_limit")
+    return token_counts.count_tokens(docs, tokenizer_path("byte_bpe_50k.json"), carry=("doc_id",))
 
 
 def op4_quality_forest(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from forestbalance.llm import config_packing as pack
 from forestbalance.llm import covering_simhash as sim
-from forestbalance.llm import exact_index, language_bloom, piece_lattice, quality_forest, queries, rendezvous, secret_novelty, token_counts, url_boost
+from forestbalance.llm import exact_index, language_bloom, merge_kernel, piece_lattice, quality_forest, queries, rendezvous, secret_novelty, token_counts, url_boost, word_table
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, fp string, kept string, spans string, slot string"
 WORDS = "the of and to in that is was for with as on be at by this had not are but from or have an they which one you were all her she there would their".split()
@@ -118,7 +118,7 @@ def test_identifiers_are_less_novel_than_keys():
 def test_token_counts(docs, rows, none):
     path = queries.tokenizer_path("byte_bpe_50k.json")
     library = token_counts.open_tokenizer(path)
-    found = {r["doc_id"]: r for r in token_counts.count_tokens(docs, path, remembered=50).collect()}
+    found = {r["doc_id"]: r for r in token_counts.count_tokens(docs, path, most_frequent=20, held=30).collect()}
     for i, t, *_ in rows:
         n = len(library.encode(t or "", add_special_tokens=False).ids)
         assert (found[i]["n_bytes"], found[i]["n_tokens"], found[i]["over_limit"]) == (len((t or "").encode()), n, n > 1024)
@@ -288,9 +288,9 @@ def test_pieces(docs, rows, none):
     own = piece_lattice.Encoder(path, 3, remembered=20)
     for t in ("the cat", " a  b\n\nc  ", "ça va 你好 \U0001f600", "", "x"):
         (score, ids), *more = own([t])[0]
-        assert own.lattice.decode(np.frombuffer(ids, "<i4").tolist()) == t
+        assert own.lattice.decode(ids.tolist()) == t
         assert all(a >= b for a, b in zip([score, *(s for s, _ in more)], [s for s, _ in more]))
-        assert all(own.lattice.decode(np.frombuffer(i, "<i4").tolist()) == t for _, i in more)
+        assert all(own.lattice.decode(i.tolist()) == t for _, i in more)
     found = {r["doc_id"]: r for r in piece_lattice.encoding_digest(docs, path).collect()}
     assert all(found[i]["round_trip"] == ("▁" not in (t or "")) for i, t, *_ in rows)
     back = piece_lattice.decode_pieces(piece_lattice.encode_pieces(docs, path).select("doc_id", F.col("segmentations")[0]["ids"].alias("ids")), path)
@@ -361,7 +361,9 @@ def test_packing_words_whose_lower_case_leaves_latin():
     texts = [f"a{chr(c)}b {chr(c)} x{chr(c)}, end." for c in range(0xA1, 0x250)]
     assert own(texts) == own._library(texts)
     # Every byte that UTF-8 uses has a name.
-    assert set(own.byte_names) >= {b for c in range(0x110000) if c > 0x20 and c not in (0x7F, *range(0x80, 0xA1)) and not 0xD800 <= c < 0xE000 for b in chr(c).encode()}
+    names = merge_kernel.byte_names()
+    used = [c for c in range(0x110000) if not 0xD800 <= c < 0xE000]
+    assert all(names[b] for b in set("".join(map(chr, used)).encode()))
 
 
 def _grams(text):
@@ -450,3 +452,60 @@ def test_a_new_index_is_joined_like_an_old_one(spark, docs, monkeypatch):
     index = exact_index.DigestIndex(spark)
     assert index.ingest(docs).count() == docs.count() and read
     index.drop()
+
+
+@pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
+def test_merging_many_words_equals_the_library(name):
+    library = token_counts.open_tokenizer(queries.tokenizer_path(name))
+    r = np.random.default_rng(4)
+    words = ["a", "aaaa", "aaaaaaaaa", "banana", "mississippi", "x" * 65, "é" * 40, "déjà", "straße", "ᚠᛇᚻ", "你好", "\U0001f600"]
+    words += ["".join(r.choice(list("aeinrsté"), r.integers(1, 70))) for _ in range(3000)]
+    got = merge_kernel.Merger(library).pieces([w.encode() for w in words])
+    want = [np.array([t.id for t in library.model.tokenize(library.pre_tokenizer.pre_tokenize_str(w)[0][0])], "<u4").tobytes() for w in words]
+    assert got == want and merge_kernel.Merger(library).pieces([]) == []
+
+
+def test_pre_tokens_are_the_librarys(spark, docs, none):
+    path = queries.tokenizer_path("byte_bpe_50k.json")
+    split = token_counts.PreTokens(path)
+    for t in ("it's  a\n\n test, isn't 12½ it ", "“curly” – dash… naïve", "привет, мир! 你好\u3000x", "", "  ", "a\x00b\x1cc\x85d\u2003e"):
+        assert split(t) == (split.library(t), 0)
+    assert split("a<|endoftext|>b <|endoftext|>") == (["a", "b", " "], 2)
+    words = token_counts.count_dictionary(docs.select("text"), path, held=25).collect()
+    assert len({w["pre"] for w in words}) == len(words) and {w["pre"]: w["n"] for w in words}[" words"] == 1
+    library = split.tokenizer
+    assert all(w["pieces"] == len(library.encode(w["pre"], add_special_tokens=False).ids) for w in words[:500])
+    assert token_counts.count_dictionary(none.select("text"), path).count() == 0
+    # The dictionary is met by a join for all but the frequent entries.
+    plan = token_counts.count_tokens(docs, path, carry=("doc_id",), most_frequent=3)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join LeftOuter" in plan and "MapInArrow" in plan
+
+
+def test_the_word_table_tells_words_apart_and_forgets():
+    r = np.random.default_rng(8)
+    table = word_table.WordTable(lambda words: (np.frombuffer(b"".join(words), np.uint8).astype(np.int32), np.array([len(w) for w in words]), {"size": np.array([len(w) for w in words])}), 500)
+    for _ in range(6):
+        texts = [b" ".join(bytes(r.choice(list(b"ab\xc3\xa9.\x00"), r.integers(1, 40 if k % 3 else 4)).tolist()) for _ in range(r.integers(0, 60))) for k in range(30)]
+        texts += [b"", b"   ", b"  a  "]
+        words = word_table.Words(texts, word_table.kinds(b" "))
+        rows = table.look_up(words)
+        flat = table.ids(rows).astype(np.uint8).tobytes()
+        assert flat == b"".join(t.replace(b" ", b"") for t in texts)
+        assert [b - a for a, b in zip(words.begin, words.begin[1:])] == [len(t.split()) for t in texts]
+        assert table.columns["size"][rows].tolist() == words.size.tolist()
+    by_kind = word_table.Words([b"ab12, c!", b"9"], word_table.kinds(b" ", b"0123456789", b",!"))
+    assert by_kind.bytes(np.arange(len(by_kind.start))) == [b"ab", b"12", b",", b"c", b"!", b"9"]
+
+
+def test_forward_pass_of_many_chunks_equals_the_search():
+    own = piece_lattice.PieceLattice(queries.tokenizer_path("piece_bpe_32k.model"))
+    r = np.random.default_rng(6)
+    chunks = ["▁", "▁▁▁", "▁a", "▁▁the", "▁" + "abc" * 30, "▁你好\U0001f600x", "▁\n\n", "▁ça"]
+    chunks += ["▁" + "".join(r.choice(list("aeionrsthdé你"), r.integers(1, 40))) for _ in range(400)]
+    ids, counts, found = own.best_of(chunks)
+    ends = np.append(0, np.cumsum(counts))
+    for k, c in enumerate(chunks):
+        best = own.n_best(c, 2)
+        assert tuple(ids[ends[k] : ends[k + 1]].tolist()) == own.n_best(c, 1)[0][1]
+        assert found["score"][k] == pytest.approx(best[0][0])
+        assert found["loss"][k] == (pytest.approx(best[0][0] - best[1][0]) if len(best) > 1 else np.inf)
