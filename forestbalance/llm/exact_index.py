@@ -26,20 +26,22 @@ def digest(text: Column) -> Column:
 
 
 class DigestIndex:
-    """The table ``name`` (digest, keep_id, seen), with a fixed number of buckets.
+    """The table ``name`` (digest, keep_id, seen, batch), with a fixed number of buckets.
 
-    With a ``path`` its files outlive the session: a later session names the same path and number of buckets.
+    With a ``path`` its files outlive the session: a later session names the same path and number of buckets. Every row says
+    which batch added it, so a batch that failed half-way, or whose result was lost, is repeated under its name: it is judged
+    against the other batches only and adds what is missing.
     """
 
     def __init__(self, spark: SparkSession, name: str | None = None, buckets: int = 64, path: str | None = None):
         self.spark, self.name, self.buckets, self.path = spark, name or f"digest_index_{uuid.uuid4().hex}", buckets, path
-        if path and not self.exists():
+        if not self.exists():
             self._create()
 
     def _create(self) -> None:
         at = f" LOCATION '{self.path}'" if self.path else ""
         self.spark.sql(
-            f"CREATE TABLE {self.name} (digest BINARY, keep_id BIGINT, seen BIGINT) USING parquet "
+            f"CREATE TABLE {self.name} (digest BINARY, keep_id BIGINT, seen BIGINT, batch STRING) USING parquet "
             f"CLUSTERED BY (digest) SORTED BY (digest) INTO {self.buckets} BUCKETS{at}"
         )
 
@@ -49,33 +51,32 @@ class DigestIndex:
     def rows(self) -> DataFrame:
         return self.spark.table(self.name)
 
-    def _write(self, groups: DataFrame) -> None:
-        if not self.exists():
-            self._create()
-        dealt = groups.select("digest", F.col("keep_id").cast("long"), F.col("seen").cast("long")).repartition(self.buckets, "digest").sortWithinPartitions("digest")
+    def _write(self, groups: DataFrame, batch: str) -> None:
+        mine = self.rows().filter(F.col("batch") == batch).select("digest").distinct().hint("merge")
+        lacking = groups.join(mine, "digest", "left_anti")
+        dealt = lacking.select("digest", F.col("keep_id").cast("long"), F.col("seen").cast("long"), F.lit(batch).alias("batch")).repartition(self.buckets, "digest").sortWithinPartitions("digest")
         dealt.write.insertInto(self.name)
 
     def drop(self) -> None:
         self.spark.sql(f"DROP TABLE IF EXISTS {self.name}")
 
-    def ingest(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    def ingest(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", batch: str | None = None) -> DataFrame:
         """Add ``docs``; one row each: doc_id, keep_id, group_size, kept, text_sha256.
 
         keep_id is the id the index holds for the digest, else the smallest id among the new equal texts; group_size counts
-        the equal texts of this and all earlier calls. Rows that repeat an id and a text count each, and one of them stays.
-        Null text counts as empty; null ids sort last. A repeated call with the same rows keeps none of them.
+        the equal texts of this and all earlier batches. Rows that repeat an id and a text count each, and one of them stays.
+        Null text counts as empty; null ids sort last; an empty table adds nothing and gives no rows. The same rows under a
+        new batch keep none of them; under the name of an earlier batch they get the result that one had.
         """
+        batch = batch or uuid.uuid4().hex
         prints = materialise(docs.select(F.col(id_col).alias("doc_id"), F.unhex(digest(F.col(text_col))).alias("digest")), "digests")
-        # One row for each digest and id first: what a hot digest sends on is bounded by its distinct ids a task.
-        groups = prints.groupBy("digest").agg(F.min("doc_id").alias("low"), F.count(F.lit(1)).alias("added"))
-        if not self.exists():
-            self._create()
-        groups = materialise(groups, "groups")
-        held = self.rows().groupBy("digest").agg(F.min("keep_id").alias("keep_id"), F.sum("seen").alias("seen")).hint("merge")
-        fresh = groups.join(held, "digest", "left_anti")
+        # Map-side aggregation first: of a hot digest, one row a task goes on.
+        groups = materialise(prints.groupBy("digest").agg(F.min("doc_id").alias("low"), F.count(F.lit(1)).alias("added")), "groups")
+        held = self.rows().filter(F.col("batch") != batch).groupBy("digest").agg(F.min("keep_id").alias("keep_id"), F.sum("seen").alias("seen")).hint("merge")
+        fresh = groups.join(held, "digest", "left_anti").select("digest", F.col("low").alias("keep_id"), F.col("added").alias("total"), F.lit(True).alias("new"), "added")
         known = groups.join(held, "digest").select("digest", "keep_id", (F.col("added") + F.col("seen")).alias("total"), F.lit(False).alias("new"), "added")
-        fates = materialise(fresh.select("digest", F.col("low").alias("keep_id"), F.col("added").alias("total"), F.lit(True).alias("new"), "added").union(known), "fates")
-        self._write(fates.select("digest", "keep_id", F.col("added").alias("seen")))
+        fates = materialise(fresh.union(known), "fates")
+        self._write(fates.select("digest", "keep_id", F.col("added").alias("seen")), batch)
         twin = Window.partitionBy("digest", "doc_id").orderBy("doc_id")
         told = prints.withColumn("copy", F.row_number().over(twin)).join(fates.drop("added"), "digest")
         return told.select(

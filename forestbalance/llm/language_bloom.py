@@ -11,10 +11,10 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SLICE, map_rows, materialise
+from .common import SLICE, map_rows
 
 SIZE = 4
 PROBES = 3
@@ -65,29 +65,35 @@ def _probes(key: np.ndarray, bits: int) -> list[np.ndarray]:
 
 @dataclass
 class LanguageFilter:
+    """``slots[w]``: word w of each slot; word w holds the bits of languages 64 w to 64 w + 63 (or eight, if there are no more)."""
+
     languages: list[str]
     slots: np.ndarray
 
     @classmethod
-    def build(cls, languages: list[str], keys: np.ndarray, masks: np.ndarray) -> LanguageFilter:
-        if len(languages) > 64:
-            raise ValueError("a slot holds 64 languages at most")
-        bits = max(10, int(np.ceil(np.log2(8 * max(1, len(keys))))))
+    def build(cls, languages: list[str], keys: np.ndarray, of: np.ndarray) -> LanguageFilter:
+        """From (key, number of a language) pairs: the filter holds 8 slots a distinct key."""
+        bits = max(10, int(np.ceil(np.log2(8 * max(1, len(np.unique(keys)))))))
         kind = np.uint8 if len(languages) <= 8 else np.uint64
-        slots = np.zeros(1 << bits, kind)
+        slots = np.zeros((-(-max(1, len(languages)) // 64), 1 << bits), kind)
         for at in _probes(keys, bits):
-            np.bitwise_or.at(slots, at, masks.astype(kind))
+            np.bitwise_or.at(slots, (of // 64, at), kind(1) << (of % 64).astype(kind))
         return cls(languages, slots)
 
     def __post_init__(self):
-        self.bits = len(self.slots).bit_length() - 1
-        full = [float(((self.slots >> self.slots.dtype.type(k)) & self.slots.dtype.type(1)).mean()) for k in range(len(self.languages))]
+        self.bits = self.slots.shape[1].bit_length() - 1
+        full = [float(self._bit(self.slots, k).mean()) for k in range(len(self.languages))]
         self.false = np.array(full) ** PROBES
 
+    @staticmethod
+    def _bit(sets: np.ndarray, k: int) -> np.ndarray:
+        kind = sets.dtype.type
+        return sets[k // 64] >> kind(k % 64) & kind(1)
+
     def containing(self, keys: np.ndarray) -> np.ndarray:
-        """Bit masks of the languages that contain each n-gram."""
+        """Bit masks of all languages that contain each n-gram, a row for each word."""
         a, b, c = _probes(keys, self.bits)
-        return self.slots[a] & self.slots[b] & self.slots[c]
+        return self.slots[:, a] & self.slots[:, b] & self.slots[:, c]
 
     def decide(self, text: str | None) -> tuple[str, float]:
         """Language and its share of the corrected counts; ``und`` and 0 for texts without letters."""
@@ -95,28 +101,27 @@ class LanguageFilter:
         if not len(keys) or not self.languages:
             return "und", 0.0
         sets = self.containing(keys)
-        one = sets.dtype.type(1)
-        hits = np.array([int(np.count_nonzero(sets & (one << sets.dtype.type(k)))) for k in range(len(self.languages))])
+        hits = np.array([int(np.count_nonzero(self._bit(sets, k))) for k in range(len(self.languages))])
         fair = np.maximum(0.0, (hits - len(keys) * self.false) / (1 - self.false + 1e-12))
         k = int(fair.argmax())
         return self.languages[k], float(fair[k] / fair.sum()) if fair.sum() > 0 else 0.0
 
 
-def learn_filter(rows: DataFrame, text_col: str = "text", lang_col: str = "lang", train_docs: int = 3_000, least: int = 3, share: float = 0.5, most_grams: int = 400_000) -> LanguageFilter:
-    """Learn from labelled rows: at most ``train_docs`` whole documents a language, in hash order of doc_id.
+def learn_filter(rows: DataFrame, text_col: str = "text", lang_col: str = "lang", train_docs: int = 3_000, least: int = 3) -> LanguageFilter:
+    """Learn from a sample of the labelled rows: of each language the share, by a hash of id and text, at which ``train_docs``
+    whole documents are expected (all, if there are fewer). Rows that repeat an id and a text teach once.
 
-    An n-gram belongs to a language if it occurs there ``least`` times and at least ``share`` as often, relative to the
-    language's n-grams, as where it is most frequent; the ``most_grams`` most frequent are kept.
+    An n-gram belongs to every language where it occurs ``least`` times; all of them enter the filter.
     """
-    marked = rows.filter(F.col(lang_col).isNotNull()).select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text"), F.xxhash64("doc_id").alias("h"))
-    first = F.row_number().over(Window.partitionBy("lang").orderBy("h"))
-    edges = {r["lang"]: r["h"] for r in marked.select("lang", "h").withColumn("r", first).filter(F.col("r") <= train_docs).groupBy("lang").agg(F.max("h").alias("h")).collect()}
-    languages = sorted(edges)
+    unit = F.shiftrightunsigned(F.xxhash64("doc_id", text_col), 11) / F.lit(float(1 << 53))
+    marked = rows.filter(F.col(lang_col).isNotNull()).select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text"), unit.alias("u"))
+    rows_of = {r["lang"]: r["n"] for r in marked.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    languages = sorted(rows_of)
     if not languages:
-        return LanguageFilter([], np.zeros(1024, np.uint8))
-    inside = F.lit(False)
-    for name, h in edges.items():
-        inside = inside | ((F.col("lang") == name) & (F.col("h") <= h))
+        return LanguageFilter([], np.zeros((1, 1024), np.uint8))
+    shares = F.create_map(*(F.lit(x) for name in languages for x in (name, min(1.0, train_docs / rows_of[name]))))
+    sample = marked.filter(F.col("u") < shares[F.col("lang")]).groupBy("lang", "u").agg(F.first("text").alias("text"))
+    number = {x: k for k, x in enumerate(languages)}
 
     def run(batches):
         for part in (b.slice(at, SLICE) for b in batches for at in range(0, b.num_rows, SLICE)):
@@ -124,27 +129,20 @@ def learn_filter(rows: DataFrame, text_col: str = "text", lang_col: str = "lang"
             for lang in sorted({x for x, _ in rows}):
                 texts = [t for x, t in rows if x == lang]
                 found, times = np.unique(np.concatenate([np.empty(0, np.uint64), *(gram_keys(t or "") for t in texts)]), return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(found), pa.string()), pa.array(found.view(np.int64)), pa.array(times.astype(np.int64))], names=["lang", "key", "n"])
-
-    grams = materialise(marked.filter(inside).select("lang", "text").mapInArrow(run, "lang string, key long, n long").groupBy("lang", "key").agg(F.sum("n").alias("n")), "grams")
-    totals = {r["lang"]: r["n"] for r in grams.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
-    named = [x for x in languages if totals.get(x)]
-    if not named:
-        return LanguageFilter([], np.zeros(1024, np.uint8))
-    per = grams.groupBy("key").agg(F.sum("n").alias("n"), *(F.sum(F.when(F.col("lang") == x, F.col("n")).otherwise(0)).alias(f"n{k}") for k, x in enumerate(named)))
-    rate = [F.col(f"n{k}") / F.lit(float(totals[x])) for k, x in enumerate(named)]
-    top = F.greatest(*rate) if len(rate) > 1 else rate[0]
-    mask = sum((F.when((F.col(f"n{k}") >= least) & (r >= share * top), F.lit(1 << k if k < 63 else -(1 << 63))).otherwise(0) for k, r in enumerate(rate)), F.lit(0).cast("long"))
-    table = per.select("key", "n", mask.alias("mask")).filter("mask <> 0").orderBy(F.desc("n"), "key").limit(most_grams).select("key", "mask").toArrow()
-    key, value = (np.array(table.column(k).to_numpy(), np.int64).view(np.uint64) for k in (0, 1))
-    return LanguageFilter.build(named, key, value)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(found), number[lang], np.int32)), pa.array(found.view(np.int64)), pa.array(times.astype(np.int64))], names=["of", "key", "n"])
+
+    grams = sample.select("lang", "text").mapInArrow(run, "of int, key long, n long").groupBy("of", "key").agg(F.sum("n").alias("n"))
+    # What reaches the driver is bounded by train_docs for each language.
+    table = grams.filter(F.col("n") >= least).select("of", "key").toArrow()
+    return LanguageFilter.build(languages, np.array(table.column(1).to_numpy(), np.int64).view(np.uint64), np.array(table.column(0).to_numpy(), np.int64))
 
 
 def identify_languages(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", folds: int = 5, **learning) -> DataFrame:
     """One row per document: id, held_out, lang_pred, score.
 
     Only rows outside the held-out fold teach. Null texts and texts without letters are ``und`` with score 0; so is every
-    text if nothing can be learned. A text whose n-grams no language contains gets the first learned language, score 0.
+    text if nothing can be learned. A text whose n-grams no language contains gets the first learned language, score 0. Of equal
+    counts the first language wins. Repeated rows are predicted each; an empty table gives no rows.
     """
     named = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).withColumn("held_out", held_out("doc_id", folds))
     model = learn_filter(named.filter(~F.col("held_out")), **learning)

@@ -7,8 +7,8 @@ explain it. Random keys stay near such a string, whatever their alphabet; identi
 
 from __future__ import annotations
 
+import bisect
 import functools
-import hashlib
 import random
 import re
 import string
@@ -41,7 +41,10 @@ IDENTIFIERS = (
 )
 #: Texts without any of these hold no sensitive word.
 HINTS = ("passw", "passphrase", "secret", "token", "api", "credential", "private", "access", "bearer", "authorization")
-VALUE = re.compile(r"[A-Za-z0-9+/_=-]{16,}")
+VALUE = re.compile(r"[A-Za-z0-9+/_=-]+")
+#: A candidate's distance from the sensitive word, the text around it that primes the compressor, and its least length, in
+#: characters; and the share of a random string's bytes from which on it is a secret.
+NEAR, WINDOW, SHORT, RATIO = 64, 512, 16, 0.75
 HEX_RUN = re.compile(r"[0-9a-f]{24,}")
 
 
@@ -60,7 +63,7 @@ def base_spans(text: str) -> list[tuple[int, str, int]]:
 #: Alphabets of keys, the smallest that holds a value counts; the marks that join or pad parts of keys do not.
 _D, _L, _U = string.digits, string.ascii_lowercase, string.ascii_uppercase
 ALPHABETS = tuple(sorted((_D, _D + "abcdef", _D + "ABCDEF", _U + "234567", _L + "234567", _L, _U, _L + _D, _U + _D, _L + _U, _L + _U + _D, _L + _U + _D + "+/"), key=len))
-MARKS = str.maketrans("", "", "-_=")
+MARKS = str.maketrans("", "", "-_=.")
 LONGEST = 4096
 
 
@@ -98,39 +101,72 @@ def marginal_ratio(candidate: str, around: str) -> float:
     return (len(press.compress(data)) - len(press.compress(b""))) / max(1, len(data))
 
 
-def novel_spans(text: str, taken: list[tuple[int, str, int]], near: int, window: int, ratio: float) -> list[tuple[int, str, int]]:
-    """Incompressible strings that follow a sensitive word within ``near`` characters: what ``taken`` leaves of them."""
+def candidates(text: str, near: int, shortest: int) -> list[tuple[int, int]]:
+    """(start, end) of the strings of ``shortest`` value characters and more with a sensitive word within ``near`` characters
+    before or behind. A sensitive word inside a string divides it."""
+    words = [m.span() for m in SENSITIVE.finditer(text)]
+    if not words:
+        return []
+    starts, ends = [s for s, _ in words], [e for _, e in words]
+    found = []
+    for m in VALUE.finditer(text):
+        at, end = m.span()
+        if end - at < shortest:
+            continue
+        first, last = bisect.bisect_right(ends, at), bisect.bisect_left(starts, end)
+        if first == last:
+            if (first and at - ends[first - 1] <= near) or (last < len(words) and starts[last] - end <= near):
+                found.append((at, end))
+            continue
+        edges = [at, *(x for w in words[first:last] for x in w), end]
+        found += [(a, b) for a, b in zip(edges[::2], edges[1::2]) if b - a >= shortest]
+    # Marks at the ends join a value to its name; the value is what lies between them.
+    trimmed = ((a + len(text[a:b]) - len(text[a:b].lstrip("=_-")), b) for a, b in found)
+    return [(a, b) for a, b in trimmed if b - a >= shortest]
+
+
+def novel_spans(text: str, taken: list[tuple[int, str, int]], near: int, window: int, ratio: float, shortest: int) -> list[tuple[int, str, int, float]]:
+    """(start, kind, end, novelty) of incompressible strings near a sensitive word: what ``taken`` leaves of them."""
     found = []
     low = text.lower()
     if not any(w in low for w in HINTS):
         return found
     covered = sorted((s, e) for s, _, e in taken)
-    done = 0
-    for word in SENSITIVE.finditer(text):
-        at = max(word.end(), done)
-        # A value may begin inside the reach and run past it: the whole of it is taken.
-        for m in VALUE.finditer(text, at):
-            if m.start() > word.end() + near:
-                break
-            done = m.end()
-            parts, begin = [], m.start()
-            for s, e in covered:
-                if s < m.end() and begin < e:
-                    parts += [(begin, s)] if begin < s else []
-                    begin = e
-            parts += [(begin, m.end())] if begin < m.end() else []
-            if not parts or like_words(m[0]):
-                continue
-            around = text[max(0, m.start() - window) : m.start()] + text[m.end() : m.end() + window]
-            if novelty(m[0], around) >= ratio:
-                found += [(s, "novel", e) for s, e in parts]
+    for at, end in candidates(text, near, shortest):
+        parts, begin = [], at
+        for s, e in covered:
+            if s < end and begin < e:
+                parts += [(begin, s)] if begin < s else []
+                begin = max(begin, e)
+        parts += [(begin, end)] if begin < end else []
+        if not parts or like_words(text[at:end]):
+            continue
+        how = measured(text, at, end, window)
+        if how >= ratio:
+            found += [(s, "novel", e, how) for s, e in parts]
     return found
 
 
-def all_spans(text: str, near: int = 64, window: int = 512, ratio: float = 0.75) -> list[tuple[int, str, int]]:
+def measured(text: str, at: int, end: int, window: int) -> float:
+    """Novelty of text[at:end] against what surrounds it."""
+    return novelty(text[at:end], text[max(0, at - window) : at] + text[end : end + window])
+
+
+def _own_value(text: str, span: tuple[int, str, int]) -> tuple[int, int]:
+    """The value of a base span: for an assignment what is assigned."""
+    s, kind, e = span
+    return ASSIGN.match(text, s).span(2) if kind == "assign" else (s, e)
+
+
+def scored_spans(text: str, near: int = NEAR, window: int = WINDOW, ratio: float = RATIO, shortest: int = SHORT) -> list[tuple[int, str, int, float]]:
+    """(start, kind, end, novelty) of all secrets by start, then kind. Base spans are measured too, and stay whatever it says."""
     base = base_spans(text)
-    more = novel_spans(text, base, near, window, ratio)
-    return sorted(base + more, key=lambda s: (s[0], KINDS.index(s[1])))
+    scored = [(s, k, e, measured(text, *_own_value(text, (s, k, e)), window)) for s, k, e in base]
+    return sorted(scored + novel_spans(text, base, near, window, ratio, shortest), key=lambda s: (s[0], KINDS.index(s[1])))
+
+
+def all_spans(text: str, **how) -> list[tuple[int, str, int]]:
+    return [s[:3] for s in scored_spans(text, **how)]
 
 
 def _joined(spans: list[tuple[int, str, int]]) -> str:
@@ -147,24 +183,31 @@ def redact(text: str, spans: list[tuple[int, str, int]], mark: str = "[SECRET]")
     return "".join([*out, text[at:]])
 
 
-def find_secrets(docs: DataFrame, text_col: str = "text", near: int = 64, window: int = 512, ratio: float = 0.75) -> DataFrame:
-    """``docs`` with ``spans`` (array of kind, start, end in code points, end exclusive), ordered by start, then kind.
+def find_secrets(docs: DataFrame, text_col: str = "text", near: int = NEAR, window: int = WINDOW, ratio: float = RATIO, shortest: int = SHORT) -> DataFrame:
+    """``docs`` with ``spans`` (array of kind, start, end in code points, end exclusive, novelty), ordered by start, then kind.
 
-    Null and empty texts give an empty array. Whole texts are read; a column named ``spans`` is replaced.
+    Null and empty texts give an empty array. Whole texts are read; a column named ``spans`` is replaced. Of overlapping spans
+    of different kinds all are given; a novel string is given without what base spans cover. Repeated rows are scanned each;
+    an empty table gives no rows.
     """
 
     def worker():
-        return lambda texts: [([{"kind": k, "start": s, "end": e} for s, k, e in all_spans(t or "", near, window, ratio)],) for t in texts]
+        how = {"near": near, "window": window, "ratio": ratio, "shortest": shortest}
+        return lambda texts: [([{"kind": k, "start": s, "end": e, "novelty": x} for s, k, e, x in scored_spans(t or "", **how)],) for t in texts]
 
-    kind = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64())]))
-    return map_rows(docs, F.col(text_col), worker, [("spans", "array<struct<kind:string,start:bigint,end:bigint>>", kind)])
+    kind = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64()), ("novelty", pa.float64())]))
+    return map_rows(docs, F.col(text_col), worker, [("spans", "array<struct<kind:string,start:bigint,end:bigint,novelty:double>>", kind)])
 
 
-def redact_secrets(docs: DataFrame, text_col: str = "text", near: int = 64, window: int = 512, ratio: float = 0.75) -> DataFrame:
+def redact_secrets(docs: DataFrame, text_col: str = "text", near: int = NEAR, window: int = WINDOW, ratio: float = RATIO, shortest: int = SHORT) -> DataFrame:
     """``docs`` with every secret in the text replaced by a mark; null texts stay null, other texts stay as they are."""
 
+    def found(text: str) -> list[tuple[int, str, int]]:
+        base = base_spans(text)
+        return base + [s[:3] for s in novel_spans(text, base, near, window, ratio, shortest)]
+
     def worker():
-        return lambda texts: [(t if t is None else redact(t, all_spans(t, near, window, ratio)),) for t in texts]
+        return lambda texts: [(t if t is None else redact(t, found(t)),) for t in texts]
 
     columns = docs.columns
     return map_rows(docs, F.col(text_col), worker, [(text_col, "string", pa.string())]).select(*(F.col(f"`{c}`") for c in columns))
@@ -179,14 +222,5 @@ def digest_columns(found: DataFrame) -> DataFrame:
         *(count(k).alias(f"n_{k}") for k in KINDS),
         F.sha2(line(lambda s: s["kind"] != "novel").cast("binary"), 256).alias("base_sha256"),
         line(lambda s: F.lit(True)).alias("spans"),
+        F.array_max(F.transform("spans", lambda s: s["novelty"])).alias("top_novelty"),
     )
-
-
-def brute_digest(text: str | None) -> tuple:
-    """Plain reading of the contract, for tests."""
-    text = text or ""
-    rows = []
-    for kind, pattern, size in (("assign", ASSIGN, lambda m: len(m[2])), ("access", ACCESS, lambda m: len(m[0])), ("hex", HEX, lambda m: len(m[0]))):
-        rows += [(m.start(), KINDS.index(kind), m.end()) for m in pattern.finditer(text) if size(m) >= SHORTEST[kind]]
-    joined = ",".join(f"{KINDS[k]}:{s}:{e}" for s, k, e in sorted(rows))
-    return (*(sum(k == i for _, i, _ in rows) for k in range(3)), hashlib.sha256(joined.encode()).hexdigest(), joined)

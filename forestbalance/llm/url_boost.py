@@ -167,30 +167,66 @@ def _numbered(tree, paths: list[str]):
     return tree
 
 
-def judge_urls(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules=RULES, train_rows: int = 20_000, **boosting) -> DataFrame:
-    """One row per page: id, host, path, rule, verdict (allow or block) and ``margin``, the model's log-odds of block.
+#: Folds of the ruled pages: a page is learned from with the suffix statistics of the other folds.
+FOLDS = 5
 
-    A fitting rule decides; else the model, which blocks above even odds (an exact tie is allowed). It is fitted on at most
-    ``train_rows`` URLs that rules judge, taken in hash order. If rules judge none, the model allows. Null URLs and URLs
-    without ``://`` have empty host and path and are judged by the model. Only id and URL are read.
-    """
+
+def suffix_statistics(ruled: DataFrame) -> DataFrame:
+    """(suffix, n, bad, n0, bad0, n1, ...): ruled pages and blocked ones of each host suffix, in all and in each fold."""
+    one = lambda k, c: F.sum(F.when(F.col("fold") == k, c).otherwise(0))
+    each = [x for k in range(FOLDS) for x in (one(k, F.lit(1)).alias(f"n{k}"), one(k, F.col("bad")).alias(f"bad{k}"))]
+    return ruled.groupBy(suffix(F.col("host")).alias("suffix")).agg(F.count(F.lit(1)).alias("n"), F.sum("bad").alias("bad"), *each)
+
+
+def _featured(df: DataFrame, counts: DataFrame, held_back: Column | None, *keep: str) -> DataFrame:
+    """The features of rows (url, host, path); ``held_back``: a fold whose pages do not count in the suffix rate."""
+    n, bad = F.col("n"), F.col("bad_in")
+    if held_back is not None:
+        n = n - F.array(*(F.col(f"n{k}") for k in range(FOLDS)))[held_back]
+        bad = bad - F.array(*(F.col(f"bad{k}") for k in range(FOLDS)))[held_back]
+    rate = F.coalesce((bad + 1) / (n + 2), F.lit(0.5)).alias("suffix_rate")
+    # No hint: the statistics are broadcast where their measured size allows, else the skew of common suffixes is split.
+    joined = df.withColumn("suffix", suffix(F.col("host"))).join(counts.withColumnRenamed("bad", "bad_in"), "suffix", "left")
+    return joined.select(*keep, *lexical(F.col("url"), F.col("host"), F.col("path")), rate)
+
+
+def ruled_pages(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules=RULES) -> DataFrame:
+    """(page_id, url, host, path, fit, bad, fold, unit): the rule that fits, if any, and a fold and a number in [0, 1) by hash."""
     url = F.col("url")
     host, path = url_parts(url)
     named = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("url")).withColumns({"host": host, "path": path})
-    ruled = named.withColumn("fit", rule_verdict(F.col("host"), F.col("path"), rules))
-    sample = materialise(ruled.filter("fit is not null").select("url", "host", "path", (F.col("fit.verdict") == "block").cast("int").alias("bad")).orderBy(F.xxhash64("url"), "url").limit(train_rows), "urls")
-    # At most train_rows suffixes: small enough to broadcast, whatever the pages.
-    rates = sample.groupBy(suffix(F.col("host")).alias("suffix")).agg(((F.sum("bad") + 1) / (F.count(F.lit(1)) + 2)).alias("suffix_rate"))
-    rates = materialise(rates, "suffixes")
-
-    def featured(df: DataFrame, *keep) -> DataFrame:
-        joined = df.withColumn("suffix", suffix(F.col("host"))).join(F.broadcast(rates), "suffix", "left")
-        return joined.select(*keep, *lexical(url, F.col("host"), F.col("path")), F.coalesce("suffix_rate", F.lit(0.5)).alias("suffix_rate"))
-
-    rows = materialise(featured(sample, "bad").groupBy(*FEATURES, "bad").agg(F.count(F.lit(1)).alias("n")), "urlrows")
-    model = boost(rows, **boosting)
-    scored = featured(ruled, "page_id", "host", "path", "fit").withColumn("margin", model.margin())
-    return scored.select(
+    fit = named.withColumn("fit", rule_verdict(F.col("host"), F.col("path"), rules)).withColumn("bad", (F.col("fit.verdict") == "block").cast("int"))
+    h = F.xxhash64("page_id", "url")
+    return fit.withColumns({"fold": F.pmod(h, F.lit(FOLDS)).cast("int"), "unit": F.shiftrightunsigned(F.xxhash64("url", "page_id"), 11) / F.lit(float(1 << 53))})
+
+
+def learn_urls(ruled: DataFrame, train_rows: int = 20_000, **boosting) -> tuple[Boosted, DataFrame]:
+    """The model, and the suffix statistics it reads; ``ruled`` holds pages that rules judge."""
+    counts = materialise(suffix_statistics(ruled), "suffixes")
+    total = counts.agg(F.sum("n")).first()[0] or 0
+    sample = ruled.filter(F.col("unit") < F.lit(train_rows / total if total else 0.0)).select("page_id", "url", "host", "path", "bad", "fold").distinct()
+    rows = materialise(_featured(sample, counts, F.col("fold"), "bad").groupBy(*FEATURES, "bad").agg(F.count(F.lit(1)).alias("n")), "urlrows")
+    return boost(rows, **boosting), counts
+
+
+def with_margin(rows: DataFrame, model: Boosted, counts: DataFrame) -> DataFrame:
+    """Rows of ``ruled_pages`` with ``margin``, the log-odds of block."""
+    keep = ("page_id", "host", "path", "fit")
+    return _featured(rows, counts, None, *keep).withColumn("margin", model.margin())
+
+
+def judge_urls(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules=RULES, train_rows: int = 20_000, **boosting) -> DataFrame:
+    """One row per page: id, host, path, rule, verdict (allow or block) and ``margin``, the model's log-odds of block.
+
+    A fitting rule decides; else the model, which blocks above even odds (an exact tie is allowed). It is fitted on the share
+    of the ruled pages, by a hash of id and URL, at which ``train_rows`` are expected (all, if there are fewer; rows that
+    repeat both count once); suffix statistics count all ruled pages. If rules judge none, the model allows. Null URLs and
+    URLs without ``://`` have empty host and path and are judged by the model. Repeated rows and null ids are judged each;
+    an empty table gives no rows. Only id and URL are read, whole.
+    """
+    ruled = ruled_pages(pages, id_col, url_col, rules)
+    model, counts = learn_urls(ruled.filter("fit is not null"), train_rows, **boosting)
+    return with_margin(ruled, model, counts).select(
         F.col("page_id").alias(id_col),
         "host",
         "path",
@@ -198,3 +234,12 @@ def judge_urls(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
         F.coalesce(F.col("fit.verdict"), F.when(F.col("margin") > 0, "block").otherwise("allow")).alias("verdict"),
         "margin",
     )
+
+
+def held_out_accuracy(pages: DataFrame, rules=RULES, train_rows: int = 20_000, **boosting) -> DataFrame:
+    """(bad, n, right): of the last fold's ruled pages, how many the model judges like the rules, learned from the others."""
+    ruled = ruled_pages(pages, rules=rules).filter("fit is not null")
+    model, counts = learn_urls(ruled.filter(F.col("fold") < FOLDS - 1), train_rows, **boosting)
+    tested = with_margin(ruled.filter(F.col("fold") == FOLDS - 1), model, counts)
+    bad = F.col("fit.verdict") == "block"
+    return tested.groupBy(bad.cast("int").alias("bad")).agg(F.count(F.lit(1)).alias("n"), F.sum((bad == (F.col("margin") > 0)).cast("int")).alias("right"))

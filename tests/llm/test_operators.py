@@ -99,10 +99,82 @@ def test_chains_of_components(spark):
     assert root == {i: 0 for i in range(1, 41)} | {101: 100}
 
 
+PLAIN_KINDS = (
+    ("assign", r"""(?:[pP][aA][sS][sS][wW][oO][rR][dD]|[pP][aA][sS][sS][wW][dD]|[sS][eE][cC][rR][eE][tT]|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY])["']?[ ]*[:=][ ]*["']?([a-zA-Z0-9+/_.=-]+)""", 6),
+    ("access", r"(AKIA[0-9A-Z]+)", 20),
+    ("hex", r"([0-9a-f]+)", 24),
+)
+
+
+def plain_secrets(text):
+    """The contract read anew: counts, digest, and the base spans."""
+    found = []
+    for k, (_, pattern, least) in enumerate(PLAIN_KINDS):
+        found += [(m.start(), k, m.end()) for m in re.finditer(pattern, text or "") if m.end(1) - m.start(1) >= least]
+    joined = ",".join(f"{PLAIN_KINDS[k][0]}:{s}:{e}" for s, k, e in sorted(found))
+    return (*(sum(k == i for _, i, _ in found) for k in range(3)), hashlib.sha256(joined.encode()).hexdigest()), [(s, e) for s, _, e in sorted(found)]
+
+
+def plain_novel(text, base):
+    """Novel spans, one character and one word at a time."""
+    near, window, ratio, least = secret_novelty.NEAR, secret_novelty.WINDOW, secret_novelty.RATIO, secret_novelty.SHORT
+    words, at = [], 0
+    while m := secret_novelty.SENSITIVE.search(text, at):
+        words.append(range(m.start(), m.end()))
+        at = m.end()
+    inside = {i for w in words for i in w}
+    value = [c.isascii() and (c.isalnum() or c in "+/_=-") for c in text]
+    out, i = [], 0
+    while i < len(text):
+        if not value[i]:
+            i += 1
+            continue
+        j = i
+        while j < len(text) and value[j]:
+            j += 1
+        touched = any(k in inside for k in range(i, j))
+        close = touched or any(0 <= i - w.stop <= near or 0 <= w.start - j <= near for w in words)
+        run, a = [], i
+        for k in range(i, j + 1):
+            if k == j or k in inside:
+                if k > a:
+                    run.append((a, k))
+                a = k + 1
+        for a, b in run if close and j - i >= least else []:
+            if b - a < least:
+                continue
+            while a < b and text[a] in "=_-":
+                a += 1
+            if b - a < least or secret_novelty.like_words(text[a:b]) or secret_novelty.measured(text, a, b, window) < ratio:
+                continue
+            left = [k for k in range(a, b) if not any(s <= k < e for s, e in base)]
+            out += [(k, next(m + 1 for m in range(k, b) if m + 1 not in left)) for k in left if k - 1 not in left]
+        i = j
+    return out
+
+
+def test_secrets_equal_a_plain_reading(docs, rows):
+    import random
+
+    r = random.Random(5)
+    key = lambda n: "".join(r.choices("abcXYZ0123456789+/", k=n))
+    parts = ["secret", "token=", "Bearer ", "api_key", "AKIA", "password: ", " ", "\n", ".", "the cat", "x" * 70, "-----", "=", "private_key", "\u017fecret", "é"]
+    texts = [t or "" for _, t, *_ in rows if len(t or "") < 5000]
+    texts += ["".join(r.choice([*parts, key(r.randint(3, 40)), key(20)]) for _ in range(r.randint(1, 25))) for _ in range(400)]
+    novel = 0
+    for t in texts:
+        got = secret_novelty.all_spans(t)
+        digest, base = plain_secrets(t)
+        assert [(s, e) for s, k, e in got if k != "novel"] == base
+        assert sorted((s, e) for s, k, e in got if k == "novel") == sorted(plain_novel(t, base))
+        novel += sum(k == "novel" for _, k, _ in got)
+    assert novel > 100
+
+
 def test_secrets(docs, rows, none):
     found = {r["doc_id"]: r for r in secret_novelty.digest_columns(secret_novelty.find_secrets(docs)).collect()}
     for i, t, *_ in rows:
-        assert (found[i]["n_assign"], found[i]["n_access"], found[i]["n_hex"], found[i]["base_sha256"]) == secret_novelty.brute_digest(t)[:4]
+        assert (found[i]["n_assign"], found[i]["n_access"], found[i]["n_hex"], found[i]["base_sha256"]) == plain_secrets(t)[0]
     assert found[16]["n_novel"] == 1 and found[0]["n_novel"] == 0
     assert "".join(found[4]["spans"]) == "" and found[4]["base_sha256"] == hashlib.sha256(b"").hexdigest()
     clean = {r["doc_id"]: r["text"] for r in secret_novelty.redact_secrets(docs).collect()}
@@ -276,11 +348,50 @@ def test_language(spark, none):
     assert language_bloom.identify_languages(none).count() == 0
 
 
-def test_bloom_slices_hold_all_languages_of_a_gram():
-    keys = np.random.default_rng(2).integers(0, 2**63, 500).astype(np.uint64)
-    masks = (np.arange(500) % 7 + 1).astype(np.uint64)
-    f = language_bloom.LanguageFilter.build(["a", "b", "c"], keys, masks)
-    assert ((f.containing(keys) & masks.astype(np.uint8)) == masks.astype(np.uint8)).all()
+@pytest.mark.parametrize("many", [3, 8, 9, 70, 130])
+def test_bloom_slices_hold_all_languages_of_a_gram(many):
+    r = np.random.default_rng(many)
+    keys = np.repeat(r.integers(0, 2**63, 500).astype(np.uint64), 2)
+    of = r.integers(0, many, 1000)
+    f = language_bloom.LanguageFilter.build([f"l{k:03}" for k in range(many)], keys, of)
+    sets = f.containing(keys)
+    assert all(f._bit(sets, k)[of == k].all() for k in range(many))
+    other = f.containing(r.integers(0, 2**63, 5000).astype(np.uint64))
+    assert np.mean([f._bit(other, k).mean() for k in range(many)]) == pytest.approx(f.false.mean(), abs=0.01) and f.false.mean() < 0.1
+
+
+def test_languages_beyond_64_are_told_apart(spark):
+    r = np.random.default_rng(1)
+    kinds = {f"l{k:02}": ["".join(chr(c) for c in r.integers(0x100 + 6 * k, 0x106 + 6 * k, 5)) for _ in range(4)] for k in range(70)}
+    rows = [(40 * k + j, " ".join(r.choice(words, 12)), x) for k, (x, words) in enumerate(kinds.items()) for j in range(12)]
+    rows += [rows[0]] * 3 + [(None, "x" * 10_000, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    found = language_bloom.identify_languages(docs).collect()
+    want = {i: x for i, _, x in rows}
+    assert len(found) == len(rows) and sum(f["lang_pred"] == want[f["doc_id"]] for f in found) >= 0.99 * len(rows) - 1
+
+
+def test_languages_against_exact_sets(spark):
+    """lang_pred by plain sets of n-grams instead of the filter, learned from the same rows."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang")
+    rows = docs.collect()
+    grams = lambda t: language_bloom.gram_keys(t or "").tolist()
+    times = {}
+    for r in rows:
+        if r["lang"] is not None and zlib.crc32(str(r["doc_id"]).encode()) % 5:
+            own = times.setdefault(r["lang"], {})
+            for g in grams(r["text"]):
+                own[g] = own.get(g, 0) + 1
+    held = {x: {g for g, n in own.items() if n >= 3} for x, own in sorted(times.items())}
+    want = {}
+    for r in rows:
+        g = grams(r["text"])
+        hits = {x: sum(map(own.__contains__, g)) for x, own in held.items()}
+        want[r["doc_id"]] = max(hits, key=lambda x: (hits[x], -sorted(held).index(x))) if g else "und"
+    found = {r["doc_id"]: r for r in language_bloom.identify_languages(docs).collect()}
+    assert sum(found[i]["lang_pred"] == x for i, x in want.items()) >= 0.995 * len(want)
+    out = [r for r in rows if found[r["doc_id"]]["held_out"] and r["lang"] and found[r["doc_id"]]["lang_pred"] != "und"]
+    assert sum(found[r["doc_id"]]["lang_pred"] == r["lang"] for r in out) >= 0.98 * len(out)
 
 
 def test_pieces(docs, rows, none):
@@ -440,6 +551,9 @@ def test_secrets_of_every_length_and_alphabet():
     for word in ("characteristically", "Verantwortungsbewusstsein", "getUserAuthenticationManager", "com/some/longer/path"):
         assert not secret_novelty.all_spans(f"the secret is {word} in prose")
     assert secret_novelty.all_spans("Bearer kQzXvWpLrTbNmHdY")
+    # Also before the word, and base spans are measured like the rest.
+    assert [k for _, k, _ in secret_novelty.all_spans("use zX9kQ2vB7mN4pL8rT1wY6uJ3 as the credential")] == ["novel"]
+    assert [x > 0.75 for *_, x in secret_novelty.scored_spans("token=zX9kQ2vB7mN4pL8rT1wY6uJ3 password=password_here")] == [True, False]
     # The rest of a value around a base span is reported too.
     key = "".join(r.choices(low + up + dig, k=30)) + "AKIA" + "Q7" * 10 + "x" + "".join(r.choices(low + dig, k=9))
     found = secret_novelty.all_spans("credential " + key)
@@ -509,3 +623,89 @@ def test_forward_pass_of_many_chunks_equals_the_search():
         assert tuple(ids[ends[k] : ends[k + 1]].tolist()) == own.n_best(c, 1)[0][1]
         assert found["score"][k] == pytest.approx(best[0][0])
         assert found["loss"][k] == (pytest.approx(best[0][0] - best[1][0]) if len(best) > 1 else np.inf)
+
+
+def test_a_batch_that_failed_half_way_is_repeated(spark, docs):
+    one = exact_index.DigestIndex(spark, buckets=4)
+    one.ingest(spark.createDataFrame([(3, prose(1)), (700, "other")], "doc_id long, text string"), batch="first")
+    whole = sorted(map(tuple, one.ingest(docs, batch="second").collect()), key=str)
+    held = one.rows().count()
+    # Again with all digests there, then with some lost: the same result, and the index as it was.
+    assert sorted(map(tuple, one.ingest(docs, batch="second").collect()), key=str) == whole and one.rows().count() == held
+    two = exact_index.DigestIndex(spark, buckets=4)
+    part = one.rows().filter("batch = 'first' or crc32(digest) % 2 = 0").collect()
+    spark.createDataFrame(part, one.rows().schema).repartition(4, "digest").sortWithinPartitions("digest").write.insertInto(two.name)
+    assert two.rows().count() < held
+    assert sorted(map(tuple, two.ingest(docs, batch="second").collect()), key=str) == whole and two.rows().count() == held
+    one.drop(), two.drop()
+
+
+def test_quality_scores_equal_a_walk_of_each_tree():
+    r = np.random.default_rng(2)
+    table = np.round(r.uniform(0, 1, (300, 9)) ** 3, 2)
+    f = quality_forest.IsolationForest(20, 64).fit(table[:200])
+
+    def depth(tree, row):
+        feature, cut, left, value = tree
+        at = 0
+        while feature[at] >= 0:
+            at = left[at] + int(row[feature[at]] > cut[at])
+        return value[at]
+
+    want = [2 ** (-sum(depth(t, row) for t in f.grown) / len(f.grown) / f.norm) for row in table]
+    assert f.score(table) == pytest.approx(want)
+
+
+def test_quality_of_labelled_documents_held_out(spark):
+    """Calibrated on four fifths of the labels, judged on the rest."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("doc_id", "text")
+    labels = spark.read.parquet("/root/testdata/sf0.1/labels.parquet").dropDuplicates(["doc_id"])
+    out = F.pmod(F.xxhash64("doc_id"), F.lit(5)) == 0
+    rows = quality_forest.judge_quality(docs.join(labels.select("doc_id"), "doc_id", "left_semi"), labels.filter(~out), carry=("doc_id",))
+    judged = rows.join(labels.filter(out), "doc_id").filter("not base_failed").groupBy("quality").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("kept").cast("int")).alias("kept")).collect()
+    share = {r["quality"]: r["kept"] / r["n"] for r in judged}
+    assert share[1] >= 0.98 and share[0] <= 0.05
+
+
+def test_urls_held_out(spark):
+    pages = spark.read.parquet("/root/testdata/sf0.1/pages.parquet")
+    # Both classes weigh the same in learning, so their shares of right verdicts count alike.
+    found = {r["bad"]: r["right"] / r["n"] for r in url_boost.held_out_accuracy(pages).collect()}
+    assert found.keys() == {0, 1} and sum(found.values()) / 2 >= 0.55, found
+
+
+def test_url_copies_and_odd_rows(spark):
+    schema = "page_id long, url string, html string"
+    rows = [(1, "http://a.com/en/1", ""), (1, "http://a.com/en/1", ""), (None, "http://b.net/x", ""), (None, "http://b.net/x", ""), (2, "http://c.org/" + "y" * 50_000 + "?a=1&b=2", ""), (3, "http://q.example.com/en/77", "")]
+    found = url_boost.judge_urls(spark.createDataFrame(rows + [(4, "http://hot.com/en/9", "")] * 500, schema), trees=1).collect()
+    assert len(found) == 506 and len({tuple(r) for r in found}) == 5
+    assert max(len(r["path"]) for r in found) == 50_001
+
+
+def test_every_record_goes_to_its_highest_draw(spark, docs, rows):
+    import math
+
+    weights, grown = [1.0, 2.0, 0.0, 0.5], [1.0, 2.0, 0.0, 0.5, 1.5]
+
+    def best(i, w):
+        key = "null" if i is None else str(i)
+        draw = [(int(hashlib.md5(f"{key}/{k}".encode()).hexdigest()[:13], 16) + 0.5) / 2**52 for k in range(len(w))]
+        return max((x / -math.log(u), -k) for k, (x, u) in enumerate(zip(w, draw)) if x)[1] * -1
+
+    for r in rendezvous.shard_records(docs, weights, grown).collect():
+        assert (r["shard"], r["grown_shard"]) == (best(r["doc_id"], weights), best(r["doc_id"], grown))
+        assert r["grown_shard"] in (r["shard"], 4)
+
+
+def test_repeated_ids_in_the_pipeline(spark):
+    import corpus_pipeline
+
+    a, b, c = prose(1, 250), prose(2, 250), prose(3, 250)
+    texts = [(1, a), (1, b), (2, a), (2, c), (2, c), (3, c + " more words"), (None, b), (None, "x y"), (None, "x  y"), (4, b)]
+    docs = spark.createDataFrame([(i, t, "en", "s", 0, "", "", "", "") for i, t in texts], SCHEMA)
+    found = corpus_pipeline.exact_dedup(spark, docs, "")
+    assert found.columns == docs.columns
+    assert sorted(((r["doc_id"] or 0), r["text"].replace("  ", " ")[:9]) for r in found.collect()) == sorted([(1, a[:9]), (1, b[:9]), (2, c[:9]), (3, c[:9]), (0, "x y")])
+    left = corpus_pipeline.near_dedup(spark, docs, "").collect()
+    # The class of c and its near copy keeps id 2; of the rows that repeat it, one.
+    assert sorted(((r["doc_id"] or 0), r["text"][:2]) for r in left) == sorted([(1, a[:2]), (1, b[:2]), (2, c[:2]), (0, "x ")])
