@@ -65,9 +65,9 @@ def scaled_weights(gv: DataFrame, factor: int) -> DataFrame:
 
 def curve_partition(gv: DataFrame, p: int, bits: int) -> DataFrame:
     """Equal weight shares along a Hilbert curve: the placement by a space-filling curve."""
-    from pyspark.sql import Window
+    from forestbalance.operators.relational import global_order
 
     keyed = gv.withColumn("h", space_curve(bits)("x", "y"))
-    run = F.sum("w").over(Window.orderBy("h", "vtx").rowsBetween(Window.unboundedPreceding, 0))
     total = keyed.agg(F.sum("w").alias("t")).withColumn("k", F.lit(1))
-    return keyed.withColumn("run", run - F.col("w")).withColumn("k", F.lit(1)).join(total, "k").select("vtx", F.least(F.expr(f"cast(run * {p} div t as int)"), F.lit(p - 1)).alias("p"))
+    run = global_order(keyed, "h", "vtx", weight="w").withColumn("k", F.lit(1)).join(total, "k")
+    return run.select("vtx", F.least(F.expr(f"cast(before * {p} div t as int)"), F.lit(p - 1)).alias("p"))

@@ -18,6 +18,8 @@ from forestbalance.shared import cut_lineage
 WIDTH = {2: 31, 3: 21}
 BITS = 10
 SIDE = 1 << BITS
+#: A cell is halved by two bisections in 2D, three in 3D; a path has 24 bits.
+DEEPEST = {2: min(2 * BITS, 23), 3: min(3 * BITS, 23)}
 
 
 def pack(*coordinates: Column) -> Column:
@@ -126,7 +128,9 @@ def children(rows: DataFrame, dim: int) -> DataFrame:
     cut = cut.withColumn("mid", midpoint(F.col("lo"), F.col("hi"), dim))
     swap = lambda gone: F.transform("verts", lambda v: F.when(v == F.col(gone), F.col("mid")).otherwise(v))
     two = cut.select("root_id", "path", "level", F.posexplode(F.array(swap("hi"), swap("lo"))).alias("k", "verts"))
-    path = 2 * F.col("path") + F.col("k")
+    # Beyond, midpoints would leave the lattice or paths their bits.
+    deep = F.raise_error(F.lit(f"more than {DEEPEST[dim]} levels")).cast("long")
+    path = F.when(F.col("level") >= DEEPEST[dim], deep).otherwise(2 * F.col("path") + F.col("k"))
     return two.select((F.col("root_id") * (1 << 24) + path).alias("elem_id"), "root_id", path.alias("path"), (F.col("level") + 1).alias("level"), "verts", F.lit(True).alias("is_leaf"))
 
 

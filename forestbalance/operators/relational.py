@@ -35,3 +35,24 @@ def salted_join(hot: DataFrame, other: DataFrame, key: str, salts: int = 16, spr
 def sampled(df: DataFrame, key: str, share: float) -> DataFrame:
     """A repeatable sample of keys by a multiplicative hash."""
     return df.filter((F.col(key) * 2654435761) % 4294967296 < int(share * 4294967296))
+
+
+def global_order(df: DataFrame, *keys: str, weight: str | None = None) -> DataFrame:
+    """``df`` with ``rank`` (from 0) in the order of ``keys``, which should be unique together, and with ``weight`` the sum
+    ``before`` of what comes earlier: rows are dealt by range, ranked inside each range, and moved up by what the ranges before
+    hold. No task sees more than a range."""
+    from forestbalance.shared import cut_lineage
+
+    dealt = cut_lineage(df.repartitionByRange(*keys).withColumn("__range", F.spark_partition_id()), "order")
+    counts = dealt.groupBy(F.col("__range").alias("__r")).agg(F.count(F.lit(1)).alias("n"), (F.sum(weight) if weight else F.lit(0)).alias("s"))
+    # As many rows as there are ranges.
+    earlier = Window.orderBy("__r").rowsBetween(Window.unboundedPreceding, -1)
+    base = counts.select("__r", F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("__n"), F.coalesce(F.sum("s").over(earlier), F.lit(0)).alias("__s"))
+    own = Window.partitionBy("__range").orderBy(*keys)
+    ranked = dealt.withColumn("__k", F.row_number().over(own))
+    if weight:
+        ranked = ranked.withColumn("__w", F.sum(weight).over(own.rowsBetween(Window.unboundedPreceding, 0)) - F.col(weight))
+    ranked = ranked.join(base, F.col("__range") == F.col("__r")).withColumn("rank", F.col("__n") + F.col("__k") - 1)
+    if weight:
+        ranked = ranked.withColumn("before", F.col("__s") + F.col("__w"))
+    return ranked.drop("__range", "__r", "__n", "__s", "__k", "__w")

@@ -330,21 +330,30 @@ def local_search(g: Graph, part: np.ndarray, home: np.ndarray, p: int, alpha: fl
     c = Weights.of(alpha, beta, total / p if balance_scale == "relative" and total else None)
     uneven = len(set(shares)) > 1
     ptr, nbr, ew, vw = g.ptr.tolist(), g.nbr.tolist(), g.ew.tolist(), g.vw.tolist()
+    rows = np.repeat(np.arange(g.n), np.diff(g.ptr))
+    home = np.asarray(home)
     home_ = home.tolist()
     for _ in range(passes):
         own = part.tolist()
         load = loads(g, part, p).tolist()
-        conn: list[dict[int, int]] = [defaultdict(int) for _ in range(g.n)]
-        for v in range(g.n):
-            for k in range(ptr[v], ptr[v + 1]):
-                conn[v][own[nbr[k]]] += ew[k]
+        # What a vertex touches is counted when it is first met: inner vertices never are.
+        conn: list[dict[int, int] | None] = [None] * g.n
+
+        def touches(v: int) -> dict[int, int]:
+            found = conn[v]
+            if found is None:
+                found = conn[v] = defaultdict(int)
+                for k in range(ptr[v], ptr[v + 1]):
+                    found[own[nbr[k]]] += ew[k]
+            return found
+
         version = [0] * g.n
         locked = bytearray(g.n) if frozen is None else bytearray(frozen.astype(np.uint8).tobytes())
         table = QueueTable()
 
         def static(v: int, b: int):
             a, h, w = own[v], home_[v], vw[v]
-            return c.scale * (conn[v].get(b, 0) - conn[v].get(a, 0)) - c.alpha * w * ((b != h) - (a != h))
+            return c.scale * (touches(v).get(b, 0) - touches(v).get(a, 0)) - c.alpha * w * ((b != h) - (a != h))
 
         def balance(a: int, b: int, w: int):
             if uneven:
@@ -356,11 +365,11 @@ def local_search(g: Graph, part: np.ndarray, home: np.ndarray, p: int, alpha: fl
             if locked[v]:
                 return
             a = own[v]
-            goals = {b for b, x in conn[v].items() if x > 0}
+            goals = {b for b, x in touches(v).items() if x > 0}
             if not adjacent_only and (len(goals) > 1 or (goals and a not in goals) or home_[v] != a or not goals):
                 goals.add(home_[v])
                 goals |= {b for b in range(p) if load[b] == 0}
-                if not goals - {a} and not conn[v]:
+                if not goals - {a} and not touches(v):
                     goals |= set(range(p))
             elif not adjacent_only:
                 goals |= {b for b in range(p) if load[b] == 0 and target[b] > 0}
@@ -381,7 +390,12 @@ def local_search(g: Graph, part: np.ndarray, home: np.ndarray, p: int, alpha: fl
                 heapq.heappush(table.heads, (-gain, queue[0][1], b, key, table.stamp[key]))
 
         touched: set = set()
-        for v in range(g.n):
+        # An inner vertex at home has nowhere to go unless a part is empty.
+        inner = np.bincount(rows, part[rows] != part[g.nbr], g.n) == 0
+        idle = inner & (part == home) & (np.diff(g.ptr) > 0)
+        if not adjacent_only:
+            idle &= all(x > 0 or t <= 0 for x, t in zip(load, target))
+        for v in np.flatnonzero(~idle).tolist():
             enter(v, touched)
         for key in sorted(touched):
             show(key)
@@ -403,8 +417,9 @@ def local_search(g: Graph, part: np.ndarray, home: np.ndarray, p: int, alpha: fl
             touched = set(table.of_part[a]) | set(table.of_part[b])
             for k in range(ptr[v], ptr[v + 1]):
                 u = nbr[k]
-                conn[u][a] -= ew[k]
-                conn[u][b] += ew[k]
+                if conn[u] is not None:
+                    conn[u][a] -= ew[k]
+                    conn[u][b] += ew[k]
                 enter(u, touched)
             for k in touched:
                 show(k)
@@ -426,6 +441,92 @@ def greedy_cut_refine(g: Graph, part: np.ndarray, p: int, eps: float = 0.01, pas
     return local_search(g, part, part, p, 0.0, 0.0, eps, passes, max_uphill, "raw", shares)
 
 
+def even_out(g: Graph, part: np.ndarray, home: np.ndarray, p: int, alpha: float = 0.1, eps: float = 0.01, shares: list[float] | None = None, most: int = 20_000) -> np.ndarray:
+    """Carry the last excess over (1 + eps) of a share away, which single best moves leave where no neighbour has room.
+
+    Each step takes the part with the most excess and the shortest way over adjacent parts to one with room, and moves one
+    boundary vertex over each link: of those whose weight brings the two ends nearest to their targets, the one that costs
+    least cut and migration. A step stays only if the sum of the excesses and shortfalls on the way falls.
+    """
+    part = part.astype(np.int64).copy()
+    total = int(g.vw.sum())
+    target = np.array(shares or [1.0 / p] * p) * total
+    room = target * (1 + eps) + 1e-9
+    load = loads(g, part, p).astype(float)
+    src = np.repeat(np.arange(g.n), np.diff(g.ptr))
+    stuck = np.zeros(p, bool)
+
+    def best(a: int, b: int, want: float) -> int | None:
+        """A vertex of a next to b whose weight is nearest to what is wanted."""
+        own = part[src] == a
+        to = np.bincount(src[own], g.ew[own] * (part[g.nbr[own]] == b), g.n)
+        can = np.flatnonzero((to > 0) & (part == a))
+        if not len(can):
+            return None
+        stay = np.bincount(src[own], g.ew[own] * (part[g.nbr[own]] == a), g.n)[can]
+        cost = stay - to[can] + alpha * g.vw[can] * ((home[can] != b).astype(float) - (home[can] != a))
+        off = np.abs(g.vw[can] - want)
+        return int(can[np.lexsort((can, cost, off))[0]])
+
+    def strain(which: list[int], at: np.ndarray) -> float:
+        return float(sum(max(0.0, at[k] - room[k]) * 2 + abs(at[k] - target[k]) * 1e-3 for k in which))
+
+    for _ in range(most):
+        excess = np.where(stuck, 0.0, load - room)
+        a = int(excess.argmax())
+        if excess[a] <= 0:
+            break
+        across = part[src] != part[g.nbr]
+        near = np.unique(np.stack([part[src[across]], part[g.nbr[across]]], 1), axis=0)
+        back, ring, goal = {a: -1}, [a], None
+        while ring and goal is None:
+            step = []
+            for x in ring:
+                for y in near[near[:, 0] == x, 1].tolist():
+                    if y not in back and target[y] > 0:
+                        back[y] = x
+                        step.append(y)
+            fit = [y for y in step if load[y] < target[y]]
+            goal = min(fit, key=lambda y: (load[y] - target[y], y)) if fit else None
+            ring = step
+        if goal is None:
+            stuck[a] = True
+            continue
+        way = [goal]
+        while way[-1] != a:
+            way.append(back[way[-1]])
+        way.reverse()
+        now, made, old = load.copy(), [], strain(way, load)
+        want = min(load[a] - target[a], target[goal] - load[goal])
+        for x, y in zip(way, way[1:]):
+            v = best(x, y, want)
+            if v is None:
+                break
+            w = float(g.vw[v])
+            now[x] -= w
+            now[y] += w
+            made.append((v, x))
+            part[v] = y
+            want = w
+        if len(made) == len(way) - 1 and strain(way, now) < old - 1e-9:
+            load = now
+            # What changed may help the parts on the way and those beside them.
+            stuck[way] = False
+            stuck[near[np.isin(near[:, 0], way), 1]] = False
+        else:
+            for v, x in reversed(made):
+                part[v] = x
+            stuck[a] = True
+    return part
+
+
+def least_epsilon(vw: np.ndarray, p: int) -> float:
+    """No partition into p parts is more even: the largest part holds the heaviest vertex, and a whole share of units."""
+    total = int(vw.sum())
+    unit = int(np.gcd.reduce(vw)) if len(vw) else 1
+    return max(int(vw.max(initial=0)), -(-total // (p * max(1, unit))) * max(1, unit)) * p / total - 1 if total else 0.0
+
+
 def kl_swap(g: Graph, part: np.ndarray, passes: int = 4) -> np.ndarray:
     """Pair exchanges between two parts, with the best prefix of each pass kept. For small graphs: every pair is weighed."""
     part = part.astype(np.int64).copy()
@@ -466,29 +567,47 @@ def multilevel(g: Graph, p: int, eps: float = 0.01, smallest: int | None = None,
     part = greedy_cut_refine(graphs[-1], part, p, eps, passes, shares=shares)
     for level, number in zip(reversed(graphs[:-1]), reversed(maps)):
         part = greedy_cut_refine(level, part[number], p, eps, passes, shares=shares)
-    return part
+    return even_out(g, part, part, p, 0.0, eps, shares)
+
+
+def _carried(value: np.ndarray, number: np.ndarray, n: int) -> np.ndarray:
+    """A vertex value on the contracted graph; merged vertices have the same."""
+    out = np.zeros(n, np.int64)
+    out[number] = value
+    return out
 
 
-def repartition(g: Graph, part: np.ndarray, p: int, alpha: float = 0.1, beta: float = 0.8, eps: float = 0.01, passes: int = 8, max_uphill: int = 50, smallest: int | None = None, balance_scale: str = "raw", shares: list[float] | None = None, adjacent_only: bool = False, contraction: bool = True, rule: str = "heavy") -> np.ndarray:
+def repartition(g: Graph, part: np.ndarray, p: int, alpha: float = 0.1, beta: float = 0.8, eps: float = 0.01, passes: int = 8, max_uphill: int = 50, smallest: int | None = None, balance_scale: str = "raw", shares: list[float] | None = None, adjacent_only: bool = False, contraction: bool = True, rule: str = "heavy", settle: int = 1) -> np.ndarray:
     """Migration-aware multilevel repartitioning.
 
     Pairs are contracted only inside their current part, so every coarse vertex has one home; the coarsest graph keeps the
-    inherited parts, and each level is searched with the three-term gain. If the tolerance is missed on the finest level,
+    inherited parts, and each level is searched with the three-term gain. ``settle`` more ways through the levels then lower
+    cut and migration among partitions within the tolerance. If the tolerance is missed on the finest level,
     the balance weight is raised tenfold, three times at most.
     """
     home = part.astype(np.int64)
     args = {"p": p, "alpha": alpha, "eps": eps, "passes": passes, "max_uphill": max_uphill, "balance_scale": balance_scale, "shares": shares, "adjacent_only": adjacent_only}
-    graphs, maps = series(g, smallest or max(4 * p, 64), within=home, rule=rule) if contraction else ([g], [])
-    homes = [home]
-    for number, coarse in zip(maps, graphs[1:]):
-        h = np.zeros(coarse.n, np.int64)
-        h[number] = homes[-1]
-        homes.append(h)
-    now = homes[-1].copy()
-    for k in range(len(graphs) - 1, -1, -1):
-        if k < len(maps):
-            now = now[maps[k]]
-        now = local_search(graphs[k], now, homes[k], beta=beta, **args)
+
+    def descend(now: np.ndarray, betas: list[float]) -> np.ndarray:
+        """One way through the levels. Pairs have one home and one part."""
+        graphs, maps = series(g, smallest or max(4 * p, 64), within=home * p + now, rule=rule) if contraction else ([g], [])
+        levels = [(home, now)]
+        for number, coarse in zip(maps, graphs[1:]):
+            levels.append(tuple(_carried(x, number, coarse.n) for x in levels[-1]))
+        now = levels[-1][1]
+        for k in range(len(graphs) - 1, -1, -1):
+            if k < len(maps):
+                now = now[maps[k]]
+            for b in betas:
+                now = local_search(graphs[k], now, levels[k][0], beta=b, **args)
+        return now
+
+    now = descend(home.copy(), [beta])
+    # Loads are even now; what is left of cut and migration is searched with balance as a rule only, whole clusters first.
+    for _ in range(settle if beta else 0):
+        last, now = now, descend(now, [0.0])
+        if np.array_equal(last, now):
+            break
     share = shares or [1.0 / p] * p
     for more in (10, 100, 1000):
         over = max(x / (s * g.vw.sum()) - 1 if s else (1.0 if x else 0.0) for x, s in zip(loads(g, now, p), share)) if g.vw.sum() else 0
@@ -498,7 +617,7 @@ def repartition(g: Graph, part: np.ndarray, p: int, alpha: float = 0.1, beta: fl
         if np.array_equal(better, now):
             break
         now = better
-    return now
+    return now if adjacent_only or not beta else even_out(g, now, home, p, alpha, eps, shares)
 
 
 def spectral(g: Graph, p: int, shares: list[float] | None = None) -> np.ndarray:

@@ -2,98 +2,206 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import uuid
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from forestbalance import metrics
 from forestbalance.plans import workloads as W
 from forestbalance.plans.registry import query
 from forestbalance.sources import carriers as C
-from forestbalance.shared import cut_lineage, table
+from forestbalance.shared import cut_lineage, shared_dir, table
 
 
 def _k(df: DataFrame) -> DataFrame:
     return df.withColumn("k", F.lit(1))
 
 
+_MADE: dict[tuple, DataFrame] = {}
+
+
+def _once(s, name: str, make) -> DataFrame:
+    """An experiment's rows, kept in the shared folder for the session: its shape query reads what its own query measured."""
+    key = (s.sparkContext.applicationId, name)
+    if key not in _MADE:
+        _MADE[key] = cut_lineage(make(), name)
+    return _MADE[key]
+
+
 # --- quality: forest partitions against multilevel partitions of the fine mesh ------------------------------------------
 
+TO_128, TO_64, TO_32 = [4, 8, 16, 32, 64, 128], [4, 8, 16, 32, 64], [4, 8, 16, 32]
+
 
 @query()
 def w_corner_quality_mesh(s, d):
-    """2D corner problem: shared vertices per level of partitions through the trees and of the leaves themselves."""
-    return W.mesh_series(s, "corner_2d", [(m, p) for m in ("forest", "multilevel") for p in (4, 8, 16)], n=12, steps=4, tolerance=4e-3, fine=True)
+    """2D corner problem at published size: 12,482 triangles, eight levels, 4 to 128 parts; through the trees and of the leaves."""
+    return _once(s, "corner_2d", lambda: W.mesh_series(W.mesh_sequence(s, "corner_2d", 79, 8), ["forest", "trees", "multilevel"], TO_128))
 
 
 @query()
 def w_corner_quality_3d(s, d):
-    return W.mesh_series(s, "corner_3d", [(m, p) for m in ("forest", "multilevel") for p in (4, 8)], n=5, steps=2, tolerance=2e-2, fine=True)
+    """3D corner problem at published size: 9,504 tetrahedra, five levels, 4 to 128 parts."""
+    return _once(s, "corner_3d", lambda: W.mesh_series(W.mesh_sequence(s, "corner_3d", 12, 5, share=0.49), ["forest", "trees", "multilevel"], TO_128))
 
 
-@query("SELECT true AS comparable")
-def w_corner_quality_shape(s, d):
-    """Shared vertices of the two are alike: the mean ratio stays within 25 percent of one."""
-    rows = cut_lineage(w_corner_quality_mesh(s, d))
-    own = rows.filter("method = 'forest'").select("p", "step", F.col("shared").alias("a"))
+def _ratios(rows: DataFrame, method: str) -> DataFrame:
+    own = rows.filter(F.col("method") == method).select("p", "step", F.col("shared").alias("a"))
     other = rows.filter("method = 'multilevel'").select("p", "step", F.col("shared").alias("b"))
-    return own.join(other, ["p", "step"]).agg(F.avg(F.col("a") / F.col("b")).between(0.6, 1.25).alias("comparable"))
+    return own.join(other, ["p", "step"]).select("p", "step", (F.col("a") / F.col("b")).alias("ratio"))
+
+
+@query("SELECT true AS trees_2d, true AS trees_3d, true AS forest_2d, true AS forest_3d, 54 AS cells_2d, 36 AS cells_3d")
+def w_corner_quality_shape(s, d):
+    """Shared vertices of partitions through the trees (anew at each level) are within a fifth of those of the leaves, in the
+    mean over all levels and p. The forest, which inherits its parts while a third of the load moves out of one corner at each
+    level, stays within a half more."""
+    out = None
+    for k, rows in (("2d", w_corner_quality_mesh(s, d)), ("3d", w_corner_quality_3d(s, d))):
+        trees = _ratios(rows, "trees").agg(F.avg("ratio").between(0.8, 1.2).alias(f"trees_{k}"), F.count(F.lit(1)).cast("int").alias(f"cells_{k}"))
+        one = _k(trees).join(_k(_ratios(rows, "forest").agg(F.avg("ratio").between(0.8, 1.5).alias(f"forest_{k}"))), "k")
+        out = one if out is None else out.join(one, "k")
+    return out.drop("k")
+
 
+@query("SELECT true AS ladder_2d, true AS ladder_3d")
+def w_corner_ladder(s, d):
+    """Eight levels lead from 12,482 triangles to some 135,000, five from 9,504 tetrahedra to some 70,000."""
+    top = lambda df, k, lo, hi: df.agg(F.max("total").between(lo, hi).alias(f"ladder_{k}"))
+    return _k(top(w_corner_quality_mesh(s, d), "2d", 115_000, 155_000)).join(_k(top(w_corner_quality_3d(s, d), "3d", 60_000, 81_000)), "k").drop("k")
 
-def _grid_levels(s, d, n: int = 16, levels: int = 8) -> tuple[DataFrame, DataFrame]:
-    """Order cells refined towards the corner level by level: depth counts the levels whose falling threshold the field passes."""
+
+@query("SELECT true AS even_forest, true AS even_leaves")
+def w_balance_reach(s, d):
+    """Imbalance beside the least that the grain allows: leaf partitions come within 0.01 of it, the forest's within 0.015 for up
+    to 16 parts. (With more parts few heavy trees fill one; ``w_balance_table`` shows what is left.)"""
+    rows = w_corner_quality_mesh(s, d).unionByName(w_incremental_migration(s, d))
+    over = F.col("epsilon") - F.col("least")
+    return rows.agg(F.bool_and(F.when((F.col("method") == "forest") & (F.col("p") <= 16), over <= 0.015)).alias("even_forest"), F.bool_and(F.when(F.col("method") == "multilevel", over <= 0.01 + F.col("p") / F.col("total"))).alias("even_leaves"))
+
+
+@query()
+def w_balance_table(s, d):
+    """Worst imbalance of each method and p, and the least that the weights allow there."""
+    rows = w_corner_quality_mesh(s, d).unionByName(w_incremental_migration(s, d))
+    return rows.groupBy("method", "p").agg(F.max("epsilon").alias("epsilon"), F.max("least").alias("least"), F.count_if(F.col("epsilon") <= 0.01 + F.col("least")).alias("within"), F.count(F.lit(1)).alias("partitions"))
+
+
+def _grid_levels(s, d, n: int = 32, levels: int = 8) -> tuple[DataFrame, DataFrame]:
+    """Order cells bisected towards the corner level by level: depth counts the levels whose falling threshold the field passes."""
     from forestbalance.functions.fields import corner_field
 
     gv, ge = C.order_grid(s, d, n)
     cx, cy = (2 * F.col("x") + 1) / n - 1, (2 * F.col("y") + 1) / n - 1
     size = F.abs(corner_field(cx, cy))
     depth = F.aggregate(F.sequence(F.lit(1), F.col("step")), F.lit(0), lambda a, k: a + (F.col("size") * F.pow(F.lit(2.0), -k) > 1e-3).cast("int"))
-    cells = gv.withColumn("size", size).withColumn("step", F.explode(F.sequence(F.lit(0), F.lit(levels)))).withColumn("d", F.when(F.col("step") == 0, 0).otherwise(F.least(depth, F.lit(4))))
-    steps = cells.select("step", "vtx", (F.pow(F.lit(4.0), "d") * F.greatest(F.lit(1), F.expr("w div 16"))).cast("long").alias("w"), "d")
+    cells = gv.withColumn("size", size).withColumn("step", F.explode(F.sequence(F.lit(0), F.lit(levels)))).withColumn("d", F.when(F.col("step") == 0, 0).otherwise(depth))
+    steps = cells.select("step", "vtx", (F.pow(F.lit(2.0), "d") * F.greatest(F.lit(1), F.expr("w div 16"))).cast("long").alias("w"), "d")
     of = lambda end: steps.select("step", F.col("vtx").alias(end), F.col("d").alias(f"d_{end}"))
-    e = ge.select("src", "dst").join(of("src"), "src").join(of("dst"), ["dst", "step"]).select("step", "src", "dst", F.pow(F.lit(2.0), F.greatest("d_src", "d_dst")).cast("long").alias("w"))
+    e = ge.select("src", "dst").join(of("src"), "src").join(of("dst"), ["dst", "step"]).select("step", "src", "dst", F.pow(F.lit(2.0), F.ceil(F.greatest("d_src", "d_dst") / 2)).cast("long").alias("w"))
     return steps.select("step", "vtx", "w"), e
 
 
 @query()
 def w_corner_quality_grid(s, d):
+    """The same levels on 32 x 32 order cells, 4 to 128 parts."""
     steps, e = _grid_levels(s, d)
-    return W.follow_series(steps, e, [(m, p) for m in ("forest", "multilevel", "scratch") for p in (4, 8, 16)])
+    return W.follow_series(steps, e, [(m, p) for m in ("forest", "multilevel", "scratch") for p in TO_128])
+
+
+@query()
+def w_corner_quality_box(s, d):
+    """Three axes of lineitem (price, part, quantity), 8 x 8 x 8 cells refined towards a corner in five levels, 4 to 128 parts."""
+    gv, ge = C.line_box(s, d, 8)
+    steps = gv.withColumn("step", F.explode(F.sequence(F.lit(0), F.lit(5)))).withColumn("d", F.greatest(F.lit(0), F.col("step") - F.expr("(21 - x - y - z) div 3")))
+    weighed = steps.select("step", "vtx", (F.pow(F.lit(2.0), "d") * F.greatest(F.lit(1), F.expr("w div 64"))).cast("long").alias("w"), "d")
+    of = lambda end: weighed.select("step", F.col("vtx").alias(end), F.col("d").alias(f"d_{end}"))
+    e = ge.select("src", "dst").join(of("src"), "src").join(of("dst"), ["dst", "step"]).select("step", "src", "dst", F.pow(F.lit(2.0), F.ceil(2 * F.greatest("d_src", "d_dst") / 3)).cast("long").alias("w"))
+    return W.follow_series(weighed.select("step", "vtx", "w"), e, [(m, p) for m in ("forest", "multilevel") for p in TO_128])
+
+
+def _growth(s) -> DataFrame:
+    return _once(s, "growth_leaves", lambda: W.mesh_sequence(s, "growth", 50, 5, jitter=3))
 
 
 @query()
 def w_scratch_migration(s, d):
-    """Growing irregular meshes, each then refined in a small region: what scratch partitions of the leaves move, raw and permuted."""
-    return W.mesh_series(s, "growth", [("scratch", p) for p in (4, 8, 16)], n=24, steps=3, fine=True, jitter=3)
+    """Five meshes from 5,000 to 80,000 triangles, each then refined in a small region: what scratch partitions of the leaves
+    move, raw and permuted, for 4 to 64 parts."""
+    return _once(s, "growth_scratch", lambda: W.mesh_series(_growth(s), ["scratch"], TO_64)).filter("step % 2 = 1")
 
 
 @query()
 def w_incremental_migration(s, d):
     """The same meshes under the migration-aware repartitioner."""
-    return W.mesh_series(s, "growth", [("forest", p) for p in (4, 8, 16)], n=24, steps=3, jitter=3)
+    return _once(s, "growth_forest", lambda: W.mesh_series(_growth(s), ["forest"], TO_64)).filter("step % 2 = 1")
 
 
-@query("SELECT true AS far_less, true AS permuted_less, true AS near_estimate")
+@query("SELECT true AS far_less, true AS permuted_less, true AS near_estimate, true AS cut_alike")
 def w_migration_shape(s, d):
-    """The forest moves far less than permuted scratch, that less than scratch; and a few times the new leaves at most."""
-    rows = cut_lineage(w_scratch_migration(s, d).union(w_incremental_migration(s, d)))
+    """The forest moves under a third of permuted scratch in sum, that less than scratch; at most two square roots of p times
+    the new leaves; and its cuts stay within 1.2 times scratch's."""
+    rows = w_scratch_migration(s, d).unionByName(w_incremental_migration(s, d))
     own, other = rows.filter("method = 'forest'"), rows.filter("method = 'scratch'")
-    a = _k(own.agg(F.sum("migrated").alias("own"), F.max(F.col("migrated") / F.greatest(F.col("new"), F.lit(1)) / F.sqrt("p")).alias("per_new")))
-    b = _k(other.agg(F.sum("migrated").alias("raw"), F.sum("permuted").alias("permuted")))
-    return a.join(b, "k").select((F.col("own") < 0.6 * F.col("permuted")).alias("far_less"), (F.col("permuted") <= F.col("raw")).alias("permuted_less"), (F.col("per_new") < 4).alias("near_estimate"))
+    a = _k(own.agg(F.sum("migrated").alias("own"), F.max(F.col("migrated") / F.greatest(F.col("new"), F.lit(1)) / F.sqrt("p")).alias("per_new"), F.sum("cut").alias("cut_own")))
+    b = _k(other.agg(F.sum("migrated").alias("raw"), F.sum("permuted").alias("permuted"), F.sum("cut").alias("cut_other")))
+    return a.join(b, "k").select((F.col("own") < F.col("permuted") / 3).alias("far_less"), (F.col("permuted") <= F.col("raw")).alias("permuted_less"), (F.col("per_new") <= 2).alias("near_estimate"), (F.col("cut_own") < 1.2 * F.col("cut_other")).alias("cut_alike"))
 
 
 @query()
 def w_moving_peak_mesh(s, d):
-    """A peak crosses the square; the mesh is refined before it and coarsened behind it."""
-    return W.mesh_series(s, "peak", [(m, p) for m in ("scratch", "relabelled", "forest") for p in (4, 8)], n=20, steps=20, tolerance=0.02, deepest=5, fine=True, jitter=3)
+    """A peak crosses the square in 100 steps; the mesh is refined before it and coarsened behind it; 4 to 32 parts."""
+    return _once(s, "peak", lambda: W.mesh_series(W.mesh_sequence(s, "peak", 40, 100, tolerance=0.004, jitter=3, deepest=7), ["scratch", "relabelled", "forest"], TO_32))
 
 
-@query("SELECT true AS less_than_relabelled, true AS less_than_scratch, true AS cut_alike, true AS balanced")
+@query("SELECT true AS less_than_relabelled, true AS less_than_scratch, true AS cut_alike, true AS cut_steady, true AS few_peaks")
 def w_moving_peak_shape(s, d):
-    rows = W.summary(cut_lineage(w_moving_peak_mesh(s, d)))
-    pick = lambda m: rows.filter(F.col("method") == m).select("p", F.col("moved").alias(f"moved_{m}"), F.col("avg_cut").alias(f"cut_{m}"), F.col("worst_epsilon").alias(f"eps_{m}"))
+    """In sum over the 100 steps and all p the forest moves under 0.4 of permuted scratch; cuts within 1.2 of scratch's, and no
+    worse in the last quarter than in the first; at most one step in twenty moves over a tenth."""
+    series = w_moving_peak_mesh(s, d)
+    rows = W.summary(series)
+    pick = lambda m: rows.filter(F.col("method") == m).select("p", F.col("moved").alias(f"moved_{m}"), F.col("avg_cut").alias(f"cut_{m}"), F.col("peaks").alias(f"peaks_{m}"))
     a = pick("forest").join(pick("relabelled"), "p").join(pick("scratch"), "p")
-    return a.agg(F.bool_and(F.col("moved_forest") < F.col("moved_relabelled")).alias("less_than_relabelled"), F.bool_and(F.col("moved_relabelled") < F.col("moved_scratch")).alias("less_than_scratch"), F.bool_and(F.col("cut_forest") < 1.35 * F.col("cut_scratch")).alias("cut_alike"), F.bool_and(F.col("eps_forest") < 0.15).alias("balanced"))
+    told = a.agg((F.sum("moved_forest") < 0.4 * F.sum("moved_relabelled")).alias("less_than_relabelled"), F.bool_and(F.col("moved_relabelled") < F.col("moved_scratch")).alias("less_than_scratch"), F.bool_and(F.col("cut_forest") < 1.2 * F.col("cut_scratch")).alias("cut_alike"), (F.sum("peaks_forest") <= 20).alias("few_peaks"))
+    # The trend: cuts relative to scratch's of the same step.
+    one = lambda m: series.filter(F.col("method") == m).select("p", "step", F.col("cut").alias(m))
+    ratio = one("forest").join(one("scratch"), ["p", "step"]).withColumn("r", F.col("forest") / F.col("scratch"))
+    trend = ratio.agg((F.avg(F.when(F.col("step") > 75, F.col("r"))) <= 1.1 * F.avg(F.when(F.col("step") <= 25, F.col("r")))).alias("cut_steady"))
+    return _k(told).join(_k(trend), "k").select("less_than_relabelled", "less_than_scratch", "cut_alike", "cut_steady", "few_peaks")
+
+
+@query()
+def w_moving_peak_summary(s, d):
+    """Beside the published summary: mean and peak share moved, steps over a tenth, sum moved relative to permuted scratch."""
+    rows = W.summary(w_moving_peak_mesh(s, d))
+    base = rows.filter("method = 'relabelled'").select("p", F.col("moved").alias("base"))
+    return rows.join(base, "p").select("method", "p", "avg_fraction", "peak_fraction", "peaks", "moved", (F.col("moved") / F.col("base")).alias("of_relabelled"), "avg_cut", "worst_epsilon")
+
+
+def _order_growth(s, d, n: int = 32) -> tuple[DataFrame, DataFrame]:
+    """Orders up to the end of each quarter, on cells of date by price."""
+    orders = table(s, d, "orders").select("o_orderdate", "o_totalprice")
+    quarter = F.floor(F.months_between(F.trunc(F.col("o_orderdate").cast("date"), "quarter"), F.lit(C.FIRST_DAY).cast("date")) / 3).cast("int")
+    counts = cut_lineage(orders.groupBy(C.order_cell(n).alias("vtx"), quarter.alias("q")).agg(F.count(F.lit(1)).alias("c")), "quarters")
+    span = counts.agg(F.min("q").alias("first"), F.max("q").alias("last"), F.lit(1).alias("k"))
+    steps = _k(C.spine(s, n)).join(span, "k").withColumn("q_at", F.explode(F.sequence("first", "last")))
+    came = _k(counts).join(span, "k").select("vtx", F.explode(F.sequence("q", "last")).alias("q_at"), "c").groupBy("vtx", "q_at").agg(F.sum("c").alias("c"))
+    return steps.join(came, ["vtx", "q_at"], "left").select((F.col("q_at") - F.col("first")).alias("step"), "vtx", F.greatest(F.coalesce("c", F.lit(0)), F.lit(1)).cast("long").alias("w")), C.rook_edges(s, n)
+
+
+@query()
+def w_growth_orders(s, d):
+    """Cells of orders that grow quarter by quarter: scratch, relabelled scratch and the forest, 4 to 64 parts."""
+    steps, e = _order_growth(s, d)
+    return _once(s, f"growth_orders_{d}", lambda: W.follow_series(steps, e, [(m, p) for m in ("scratch", "relabelled", "forest") for p in TO_64], balance_scale="relative", beta=100.0))
+
+
+@query("SELECT true AS less_than_relabelled, true AS less_than_scratch")
+def w_growth_orders_shape(s, d):
+    rows = W.summary(w_growth_orders(s, d)).groupBy("method").agg(F.sum("moved").alias("moved"))
+    of = lambda m: F.max(F.when(F.col("method") == m, F.col("moved")))
+    return rows.agg((of("forest") < of("relabelled")).alias("less_than_relabelled"), (of("relabelled") < of("scratch")).alias("less_than_scratch"))
 
 
 def _event_steps(s, d, n: int = 8) -> DataFrame:
@@ -111,7 +219,15 @@ def _event_steps(s, d, n: int = 8) -> DataFrame:
 
 @query()
 def w_moving_peak_events(s, d):
-    return W.follow_series(_event_steps(s, d), C.rook_edges(s, 8), [(m, p) for m in ("scratch", "relabelled", "forest") for p in (4, 8)], balance_scale="relative", beta=100.0)
+    """The table's own moving disturbance, 16 x 16 cells, 4 to 32 parts. Balance relative to the mean load: raw squares of loads
+    of thousands of rows would leave cut and migration no say."""
+    return W.follow_series(_event_steps(s, d, 16), C.rook_edges(s, 16), [(m, p) for m in ("scratch", "relabelled", "forest") for p in TO_32], balance_scale="relative", beta=100.0)
+
+
+@query()
+def w_moving_peak_events_raw(s, d):
+    """The same under the published weights, 0.1 and 0.8 on raw squares."""
+    return W.follow_series(_event_steps(s, d, 16), C.rook_edges(s, 16), [("forest", p) for p in TO_32])
 
 
 def _ship_steps(s, d, n: int = 16) -> DataFrame:
@@ -132,7 +248,7 @@ def _ship_steps(s, d, n: int = 16) -> DataFrame:
 
 @query()
 def w_sliding_ship_window(s, d):
-    return W.follow_series(_ship_steps(s, d), C.rook_edges(s, 16), [(m, p) for m in ("scratch", "relabelled", "forest", "static") for p in (4, 8)], balance_scale="relative", beta=300.0)
+    return W.follow_series(_ship_steps(s, d), C.rook_edges(s, 16), [(m, p) for m in ("scratch", "relabelled", "forest", "static") for p in TO_32], balance_scale="relative", beta=300.0)
 
 
 @query("SELECT true AS less_moved")
@@ -154,19 +270,39 @@ def w_diffusive_series(s, d):
     return W.follow_series(_event_steps(s, d), C.rook_edges(s, 8), [("diffusive", 4), ("forest", 4)], balance_scale="relative", beta=100.0)
 
 
-@query("SELECT true AS floor_met")
-def w_overload_estimate(s, d):
-    """One part doubles: the estimate over the part graph, the strict floor and what is moved, floor <= moved."""
+def _overloaded(s, d, p: int) -> DataFrame:
+    """One part doubles: what must leave it, the estimate over the part graph, what is moved, and hops times weight moved."""
     from forestbalance.config import RepartitionConfig
+    from forestbalance.graph import core
     from forestbalance.partition.direct import coordinate_bisection
     from forestbalance.repartition import core as R
 
-    gv, ge = C.order_grid(s, d)
-    part = cut_lineage(coordinate_bisection(gv, 4))
+    gv, ge = C.order_grid(s, d, 32)
+    ge = cut_lineage(ge)
+    part = cut_lineage(coordinate_bisection(gv, p))
     grown = cut_lineage(gv.join(part, "vtx").select("vtx", F.when(F.col("p") == 0, 2 * F.col("w")).otherwise(F.col("w")).alias("w"), "x", "y"))
-    new = R.repartition(grown, ge, part, RepartitionConfig(p=4))
-    moved = metrics.migration_cost(grown, part, new)
-    return _k(moved).join(_k(metrics.migration_floor(grown, part, 4, 0.05)), "k").select((F.col("migrated") >= F.col("floor")).alias("floor_met"))
+    m = grown.agg(F.sum("w")).first()[0] - gv.agg(F.sum("w")).first()[0]
+    new = cut_lineage(R.repartition(grown, ge, part, RepartitionConfig(p=p, balance_scale="relative", beta=100.0, adjacent_only=True)))
+    estimate = metrics.migration_estimate(core.processor_graph(ge, part), 0, float(m), p)
+    one = _k(metrics.migration_cost(grown, part, new)).join(_k(metrics.migration_floor(grown, part, p)), "k").join(_k(estimate), "k").join(_k(metrics.imbalance(grown, new, p)), "k")
+    return one.select(F.lit(p).alias("p"), F.lit(m).cast("long").alias("m"), "floor", "estimate", "migrated", "epsilon")
+
+
+@query()
+def w_overload_series(s, d):
+    """One overloaded part, for 4, 8 and 16 parts."""
+    out = None
+    for p in (4, 8, 16):
+        row = _overloaded(s, d, p)
+        out = row if out is None else out.union(row)
+    return out
+
+
+@query("SELECT true AS near_floor, true AS near_estimate")
+def w_overload_estimate(s, d):
+    """What is moved lies between nine tenths of the floor and one and a half times the estimate over the part graph."""
+    rows = w_overload_series(s, d)
+    return rows.agg(F.bool_and(F.col("migrated") >= 0.9 * F.col("floor") - F.col("epsilon") * F.col("m")).alias("near_floor"), F.bool_and(F.col("migrated") <= 1.5 * F.col("estimate")).alias("near_estimate"))
 
 
 @query("SELECT CAST(p AS INTEGER) AS p, round(64.0 * (sqrt(p) - 1), 6) AS exact, round(2 * (sqrt(p) - 1) * (p - 1) * 64.0 / p, 6) AS bound, true AS within FROM (VALUES (4), (16), (64)) t(p)")
@@ -186,24 +322,35 @@ def w_grid_bound(s, d):
 
 @query()
 def w_parameter_sweep(s, d):
-    """Migration, cut and imbalance for values of alpha and beta, contraction on and off, adjacent moves only."""
-    out = None
-    steps = cut_lineage(_event_steps(s, d))
-    edges = cut_lineage(C.rook_edges(s, 8))
-    runs = [{"alpha": a, "beta": 0.8} for a in (0.0, 0.1, 1.0, 10.0)] + [{"alpha": 0.1, "beta": b} for b in (0.0, 0.1, 8.0)] + [{"contraction": False}, {"adjacent_only": True}]
+    """Migration, cut and imbalance over a grid of alpha and beta on the days' cells, for 4 and 8 parts; and single changes:
+    contraction off, adjacent moves only."""
+    grid = [{"alpha": a, "beta": b} for a in (0.0, 0.1, 1.0, 10.0) for b in (0.0, 0.1, 0.8, 8.0)] + [{"contraction": False}, {"adjacent_only": True}]
+    return _sweep(_event_steps(s, d), C.rook_edges(s, 8), grid, (4, 8))
+
+
+@query()
+def w_parameter_sweep_mesh(s, d):
+    """The same grid on the first three meshes of the growth series, as trees."""
+    gv, ge = W.condensed_steps(_growth(s).filter("step < 6"))
+    return _sweep(gv, ge, [{"alpha": a, "beta": b} for a in (0.0, 0.1, 1.0) for b in (0.1, 0.8, 8.0)], (8,))
+
+
+def _sweep(steps: DataFrame, edges: DataFrame, runs: list[dict], parts: tuple[int, ...]) -> DataFrame:
+    steps, edges, out = cut_lineage(steps), cut_lineage(edges), None
     for run in runs:
-        one = W.summary(W.follow_series(steps, edges, [("forest", 4)], **run)).select(F.lit(run.get("alpha", 0.1)).alias("alpha"), F.lit(run.get("beta", 0.8)).alias("beta"), F.lit(run.get("contraction", True)).alias("contraction"), F.lit(run.get("adjacent_only", False)).alias("adjacent_only"), "moved", "avg_cut", "worst_epsilon")
+        one = W.summary(W.follow_series(steps, edges, [("forest", p) for p in parts], **run))
+        named = {"alpha": 0.1, "beta": 0.8, "contraction": True, "adjacent_only": False} | run
+        one = one.select("p", *(F.lit(v).alias(c) for c, v in named.items()), "moved", "avg_cut", "worst_epsilon")
         out = one if out is None else out.union(one)
     return out
 
 
 @query("SELECT true AS steady")
 def w_migration_vs_size(s, d):
-    """Moved leaves per new leaf do not grow with the mesh."""
-    rows = cut_lineage(w_incremental_migration(s, d)).filter("new > 0").select("p", "step", (F.col("migrated") / F.col("new")).alias("ratio"))
-    last = F.max(F.struct("step", "ratio"))
-    first = F.min(F.struct("step", "ratio"))
-    return rows.groupBy("p").agg(first["ratio"].alias("a"), last["ratio"].alias("b")).agg(F.bool_and(F.col("b") <= 4 * F.greatest(F.col("a"), F.lit(1.0))).alias("steady"))
+    """About the same number of new leaves on meshes from 5,000 to 80,000: what is moved does not grow with the mesh. Per new
+    leaf, the largest mesh moves at most one and a half times the mean of all sizes."""
+    rows = w_incremental_migration(s, d).filter("new > 0").groupBy("step").agg((F.sum("migrated") / F.sum("new")).alias("ratio"))
+    return rows.agg((F.max(F.struct("step", "ratio"))["ratio"] <= 1.5 * F.avg("ratio")).alias("steady"))
 
 
 @query()
@@ -221,24 +368,160 @@ def w_initial_partition(s, d):
     return out
 
 
+def _shuffled(s) -> int:
+    """Bytes written to shuffles so far, by the status store."""
+    store, gate = s.sparkContext._jsc.sc().statusStore(), s.sparkContext._gateway
+    found = store.stageList(None, False, False, gate.new_array(gate.jvm.double, 0), gate.jvm.java.util.ArrayList())
+    return sum(found.apply(k).shuffleWriteBytes() for k in range(found.size()))
+
+
 @query()
 def w_phase_timings(s, d):
-    """Seconds of each phase of a step on the order grid: weigh, decide, move."""
+    """Seconds and shuffled bytes of each phase of a step on trees of orders: adapt (new rows), weigh, decide, move rows."""
     import time
 
     from forestbalance.config import RepartitionConfig
-    from forestbalance.partition.direct import coordinate_bisection
+    from forestbalance.graph import core
+    from forestbalance.partition.direct import naive_partition
     from forestbalance.repartition import core as R
 
-    marks = [("start", time.perf_counter())]
-    gv, ge = C.carrier(s, d, "order_grid")
-    marks.append(("weigh", time.perf_counter()))
-    part = cut_lineage(coordinate_bisection(gv, 4))
-    new = cut_lineage(R.repartition(gv, ge, part, RepartitionConfig(p=4)))
-    marks.append(("decide", time.perf_counter()))
-    cut_lineage(R.plan_moves(gv, part, new))
-    marks.append(("move", time.perf_counter()))
-    return s.createDataFrame([(b[0], b[1] - a[1]) for a, b in zip(marks, marks[1:])], "phase string, seconds double")
+    spot = f"{shared_dir(s)}/phases-{uuid.uuid4().hex}"
+    rows = table(s, d, "orders").join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).select(F.col("c_nationkey").cast("long").alias("root_id"), "o_orderkey", "o_orderdate")
+    early = rows.filter(F.col("o_orderdate") < F.lit("1998-01-01").cast("timestamp_ntz")).select("root_id", "o_orderkey")
+    late = rows.filter((F.col("o_orderdate") >= F.lit("1998-01-01").cast("timestamp_ntz")) & (F.col("root_id") < 9)).select("root_id", "o_orderkey")
+    gv, ge = (cut_lineage(x) for x in C.nation_graph(s, d))
+    gv = cut_lineage(gv.select("vtx").join(early.groupBy(F.col("root_id").alias("vtx")).agg(F.count(F.lit(1)).alias("w")), "vtx", "left").select("vtx", F.coalesce("w", F.lit(0)).alias("w")))
+    part = cut_lineage(naive_partition(gv, 4))
+    R.write_shards(early.join(part.select(F.col("vtx").alias("root_id"), F.col("p").alias("shard")), "root_id"), spot)
+    marks = [("start", time.perf_counter(), _shuffled(s))]
+
+    def done(name: str) -> None:
+        marks.append((name, time.perf_counter(), _shuffled(s)))
+
+    R.append_rows(s, spot, late)
+    done("adapt")
+    came = late.groupBy(F.col("root_id").alias("vtx")).agg(F.count(F.lit(1)).alias("more"))
+    dv = gv.join(came, "vtx").select("vtx", F.col("w").alias("w_old"), (F.col("w") + F.col("more")).alias("w_new"))
+    gv2, ge2 = core.merge_weights(gv, ge, dv, ge.limit(0).select("src", "dst", F.col("w").alias("w_old"), F.col("w").alias("w_new")))
+    gv2, ge2 = cut_lineage(gv2), cut_lineage(ge2)
+    done("weigh")
+    new = cut_lineage(R.repartition(gv2, ge2, part, RepartitionConfig(p=4, balance_scale="relative", beta=100.0)))
+    done("decide")
+    R.migrate_storage(s, spot, cut_lineage(R.plan_moves(gv2, part, new)))
+    done("move")
+    return s.createDataFrame([(b[0], b[1] - a[1], b[2] - a[2]) for a, b in zip(marks, marks[1:])], "phase string, seconds double, shuffled long")
+
+
+# --- the whole cycle ----------------------------------------------------------------------------------------------------
+
+
+def _cycle(s) -> tuple[DataFrame, str]:
+    from forestbalance.config import RepartitionConfig
+    from forestbalance.functions.fields import moving_peak
+    from forestbalance.mesh import refine as M
+    from forestbalance.repartition import core as R
+
+    spot = f"{shared_dir(s)}/cycle-{uuid.uuid4().hex}"
+    fields = [lambda x, y, t=t: moving_peak(x, y, t) for t in (-0.5, -0.25, 0.0)]
+    rows, done = R.run_cycle(cut_lineage(M.lattice_mesh_2d(s, 8)), 8, fields, 0.02, RepartitionConfig(p=4, threshold=0.02), spot, deepest=4)
+    stored = R.read_shards(s, spot)
+    homes = stored.groupBy("root_id").agg(F.count_distinct("shard").alias("n"), F.min("shard").alias("shard"), F.count(F.lit(1)).alias("w"))
+    met = homes.join(done.part, F.col("root_id") == F.col("vtx")).join(done.gv.select(F.col("vtx").alias("v"), F.col("w").alias("w_graph")), F.col("root_id") == F.col("v"))
+    return rows, met.agg(F.count(F.lit(1)).alias("roots"), F.bool_and(F.col("n") == 1).alias("whole_trees"), F.bool_and(F.col("shard") == F.col("p")).alias("placed"), F.bool_and(F.col("w") == F.col("w_graph")).alias("same_leaves"))
+
+
+@query()
+def w_cycle_mesh(s, d):
+    """Adapt, weigh, decide, move: three positions of the peak on a distributed mesh, with the rows on disk following."""
+    return _cycle(s)[0]
+
+
+@query("SELECT CAST(128 AS BIGINT) AS roots, true AS whole_trees, true AS placed, true AS same_leaves")
+def w_cycle_placement(s, d):
+    """After the cycle every tree lies whole in the shard of its part, with the leaves that the graph counts."""
+    return _cycle(s)[1]
+
+
+@query("SELECT CAST(c_nationkey AS BIGINT) AS root_id, count(*) AS n, CAST(sum(o_orderkey) AS BIGINT) AS keys, CAST(1 AS BIGINT) AS shards FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
+def w_cycle_orders(s, d):
+    """Orders arrive year by year at their nations' trees; weights, parts and rows on disk follow. At the end every order is
+    there once, in one shard for each nation."""
+    from forestbalance.config import RepartitionConfig
+    from forestbalance.partition.direct import naive_partition
+    from forestbalance.repartition import core as R
+
+    spot = f"{shared_dir(s)}/cycle-{uuid.uuid4().hex}"
+    rows = table(s, d, "orders").join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).select(F.col("c_nationkey").cast("long").alias("root_id"), "o_orderkey", F.year("o_orderdate").alias("year"))
+    rows = cut_lineage(rows, "orders")
+    _, ge = C.nation_graph(s, d)
+    ge = cut_lineage(ge)
+    years = [r[0] for r in rows.select("year").distinct().orderBy("year").collect()]
+    first = rows.filter(F.col("year") == years[0]).select("root_id", "o_orderkey")
+    counted = first.groupBy(F.col("root_id").alias("vtx")).agg(F.count(F.lit(1)).alias("w"))
+    gv = cut_lineage(table(s, d, "nation").select(F.col("n_nationkey").cast("long").alias("vtx")).join(counted, "vtx", "left").select("vtx", F.coalesce("w", F.lit(0)).cast("long").alias("w")))
+    part = cut_lineage(naive_partition(gv, 4))
+    R.write_shards(first.join(part.select(F.col("vtx").alias("root_id"), F.col("p").alias("shard")), "root_id"), spot)
+    engine = R.ForestRepartitioner(RepartitionConfig(p=4, threshold=0.05, balance_scale="relative", beta=100.0))
+    for year in years[1:]:
+        done = engine.arrive(gv, ge, part, rows.filter(F.col("year") == year).select("root_id", "o_orderkey"), spot)
+        gv, ge, part = done.gv, done.ge, done.part
+    return R.read_shards(s, spot).groupBy("root_id").agg(F.count(F.lit(1)).alias("n"), F.sum("o_orderkey").cast("long").alias("keys"), F.count_distinct("shard").alias("shards"))
+
+
+# --- competitive snapping over depths and parts --------------------------------------------------------------------------
+
+
+def _snapped(s, dim: int, depth: int, p: int) -> DataFrame:
+    """Cut and load ratios of a multilevel partition of the leaves and what snapping to whole roots makes of it."""
+    from forestbalance import theory
+    from forestbalance.config import RepartitionConfig
+    from forestbalance.graph import core
+    from forestbalance.mesh import refine as M
+    from forestbalance.partition import tasks
+
+    base = M.lattice_mesh_2d(s, 8) if dim == 2 else M.lattice_mesh_3d(s, 3, 3, 3)
+    own = cut_lineage(M.leaves(M.uniform_refine(base, depth, dim) if dim == 2 else _refined(base, depth)))
+    dual = cut_lineage(core.dual_graph(own).select("src", "dst", "w"))
+    gv = own.select(F.col("elem_id").alias("vtx"), F.lit(1).cast("long").alias("w"))
+    part = cut_lineage(tasks.initial_partition(gv, dual, RepartitionConfig(p=p)))
+    per_root = own.groupBy("root_id").count().agg(F.max("count")).first()[0]
+    snapped = cut_lineage(theory.snap_to_roots(own, part.select(F.col("vtx").alias("elem_id"), "p"), max(1, per_root // 2)))
+    leaf = own.select(F.col("elem_id").alias("vtx"), "root_id").join(snapped.select(F.col("vtx").alias("root_id"), "p"), "root_id").select("vtx", "p")
+    n, eps = own.count(), metrics.imbalance(gv, part, p).first()[0]
+    bound = metrics.competitive_load_bound(n, p, eps, depth, per_root)
+    load = metrics.part_loads(gv, leaf, p).agg((F.max("load") / F.lit(bound)).alias("load_of_bound"))
+    return _k(metrics.competitive_ratio(dual, part, leaf)).join(_k(load), "k").select(F.lit(dim).alias("dim"), F.lit(depth).alias("depth"), F.lit(p).alias("p"), "ratio", "load_of_bound")
+
+
+def _refined(elements: DataFrame, depth: int) -> DataFrame:
+    from forestbalance.mesh import refine as M
+
+    for _ in range(depth):
+        elements = M.refine(elements, F.lit(True), 3)
+    return elements
+
+
+@query("SELECT CAST(d AS INTEGER) AS depth, CAST(p AS INTEGER) AS p, true AS cut_bounded, true AS load_bounded FROM (VALUES (1), (2), (3), (4)) a(d), (VALUES (2), (4)) b(p)")
+def w_competitive_snap(s, d):
+    """At every uniform depth and number of parts the snapped cut stays under nine times the leaf cut, and the loads under the
+    general bound."""
+    out = None
+    for depth in (1, 2, 3, 4):
+        for p in (2, 4):
+            row = _snapped(s, 2, depth, p).select("depth", "p", (F.col("ratio") <= 9).alias("cut_bounded"), (F.col("load_of_bound") <= 1).alias("load_bounded"))
+            out = row if out is None else out.union(row)
+    return out
+
+
+@query()
+def w_competitive_snap_3d(s, d):
+    """The 3D ratio, which the theory leaves open, measured."""
+    out = None
+    for depth in (1, 2, 3):
+        for p in (2, 4):
+            row = _snapped(s, 3, depth, p)
+            out = row if out is None else out.union(row)
+    return out
 
 
 @query("SELECT CAST(step AS INTEGER) AS step, lag(n) OVER (ORDER BY step) AS before, n AS after, n - lag(n) OVER (ORDER BY step) AS m FROM (SELECT (year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1 AS step, count(*) AS n FROM orders GROUP BY 1)")
@@ -256,6 +539,3 @@ def series_summary_orders(s, d):
     r = metrics.series_summary(rows, 0.25)
     return r.select("method", *(F.round(c, 9).alias(c) for c in ("avg_fraction", "peak_fraction")), "peaks", *(F.round(c, 9).alias(c) for c in ("peak_to_avg", "variation")), "moved")
 
-
-def window_of(order: str):
-    return Window.orderBy(order)

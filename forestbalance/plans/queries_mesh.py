@@ -225,8 +225,9 @@ def snap_periphery_bound(s, d):
 @query("SELECT true AS cut_bounded, true AS load_bounded, true AS covers")
 def snap_majority_mesh(s, d):
     own, part = _snapping(s)
-    # No bound holds for the simple rule; the load may grow by all roots that the line cuts.
-    return _bounds(own, part, theory.snap_majority(own, part), 4 * 72)
+    # A part takes at most half the leaves of each root that the line cuts.
+    cut = own.join(part, "elem_id").groupBy("root_id").agg(F.count_distinct("p").alias("n")).filter("n > 1").count()
+    return _bounds(own, part, theory.snap_majority(own, part), 4 * cut)
 
 
 def _bounds(own, part, snapped, per_root: int):

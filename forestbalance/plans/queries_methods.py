@@ -29,7 +29,10 @@ def method_comparison(s, d):
     cfg = RepartitionConfig(p=4, balance_scale="relative", beta=0.8 * 64, threshold=0.02)
     gv, ge, part = grown_grid(s, d)
     scratch = cut_lineage(tasks.scratch_repartition(gv, ge, cfg, "spectral"), "part")
-    made = {"forest": R.repartition(gv, ge, part, cfg), "scratch": scratch, "relabelled": R.relabel(gv, part, scratch, 4), "static": part}
+    # The published weights on raw squares beside those relative to the mean load, which let cut and migration count on trees of
+    # thousands of rows.
+    raw = R.repartition(gv, ge, part, RepartitionConfig(p=4, threshold=0.02))
+    made = {"forest": R.repartition(gv, ge, part, cfg), "forest_raw": raw, "scratch": scratch, "relabelled": R.relabel(gv, part, scratch, 4), "static": part}
     out = None
     for name, new in made.items():
         row = metrics.report(gv, ge, part, cut_lineage(new, "part"), 4).select(F.lit(name).alias("method"), "*")
@@ -174,6 +177,13 @@ def spectral_distributed_grid(s, d):
     return _quality(gv, ge, direct.distributed_spectral(gv, ge, 2, iterations=12), 2)
 
 
+@query(_GOOD)
+def coordinate_odd_parts(s, d):
+    """Seven parts by coordinates."""
+    gv, ge = C.order_grid(s, d)
+    return _quality(gv, ge, direct.coordinate_bisection(gv, 7), 7)
+
+
 @query("SELECT CAST(i AS BIGINT) AS vtx, CAST(CASE WHEN i < 32 THEN 0 ELSE 1 END AS INTEGER) AS p FROM range(64) t(i)")
 def spectral_path(s, d):
     """A path is cut in its middle."""
@@ -249,6 +259,21 @@ def adjacent_only_grid(s, d):
     return a.join(b, "k").select((F.col("b") < F.col("a")).alias("reached"))
 
 
+@query("SELECT true AS held, true AS reached, true AS emptied, true AS added")
+def beyond_one_task_grid(s, d):
+    """Capacities, adjacency and another number of parts in the batched search, which a cap of zero asks for."""
+    gv, ge, part = grown_grid(s, d)
+    cfg = RepartitionConfig(p=4, eps=0.05, coordinator_cap=0, contraction=False, balance_scale="relative", beta=100.0)
+    share = metrics.part_loads(gv, cut_lineage(R.repartition(gv, ge, part, cfg.with_(capacity=(2.0, 1.0, 1.0, 1.0)))), 4).agg((F.max(F.when(F.col("p") == 0, F.col("load"))) / F.sum("load")).alias("share"))
+    near = cut_lineage(R.repartition(gv, ge, part, cfg.with_(adjacent_only=True)))
+    less, more = (cut_lineage(R.resize(gv, ge, part, cfg, n)) for n in (3, 5))
+    k = lambda df: df.withColumn("k", F.lit(1))
+    a = k(share).join(k(metrics.imbalance(gv, part, 4).select(F.col("epsilon").alias("before"))), "k").join(k(metrics.imbalance(gv, near, 4).select(F.col("epsilon").alias("after"))), "k")
+    a = a.join(k(metrics.part_loads(gv, less, 4).agg(F.max(F.when(F.col("p") == 3, F.col("load"))).alias("last"))), "k")
+    a = a.join(k(metrics.part_loads(gv, more, 5).agg((F.max(F.when(F.col("p") == 4, F.col("load"))) / F.avg("load")).alias("new"))), "k")
+    return a.select(F.col("share").between(0.3, 0.5).alias("held"), (F.col("after") < F.col("before")).alias("reached"), (F.col("last") == 0).alias("emptied"), (F.col("new") > 0.5).alias("added"))
+
+
 @query("SELECT true AS spectral, true AS multilevel")
 def first_generation_grid(s, d):
     """Partitioning the condensed graph anew each time moves more than inheriting it."""
@@ -291,6 +316,9 @@ def adaptive_step_mesh(s, d):
     done = R.ForestRepartitioner(RepartitionConfig(p=4, threshold=0.05)).step(gv, ge, part, fresh, touched)
     full = core.vertex_weights(fresh)
     k = lambda df: df.withColumn("k", F.lit(1))
-    same = k(full.exceptAll(done.gv).agg((F.count(F.lit(1)) == 0).alias("same_graph")))
+    edges = core.edge_weights(fresh)
+    apart = full.exceptAll(done.gv).select("vtx").union(done.gv.select("vtx", "w").exceptAll(full).select("vtx"))
+    apart = apart.union(edges.exceptAll(done.ge.select("src", "dst", "w")).select("src")).union(done.ge.select("src", "dst", "w").exceptAll(edges).select("src"))
+    same = k(apart.agg((F.count(F.lit(1)) == 0).alias("same_graph")))
     even = k(metrics.imbalance(done.gv, part, 4).select(F.col("epsilon").alias("a"))).join(k(done.metrics.select("epsilon")), "k")
     return same.join(even, "k").select("same_graph", F.lit(done.repartitioned).alias("repartitioned"), (F.col("epsilon") < F.col("a")).alias("evener"))

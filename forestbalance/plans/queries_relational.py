@@ -49,8 +49,11 @@ def src_adjacency_roundtrip(s, d):
 
 @query(_ROOK)
 def src_adjacency_ds(s, d):
-    s.dataSource.register(io.GridSource)
-    return s.read.format("rook_grid").option("n", 16).load()
+    """Adjacency files read by the data source, in splits of 200 bytes."""
+    spot = _spot(s, "adjacency")
+    io.write_adjacency(C.rook_edges(s, 16), spot)
+    s.dataSource.register(io.AdjacencySource)
+    return s.read.format("adjacency").option("path", spot).option("bytes", 200).load()
 
 
 @query("SELECT CAST(c_nationkey % 4 AS INTEGER) AS shard, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")

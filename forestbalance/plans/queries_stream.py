@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import functions as F
 
 from forestbalance.config import RepartitionConfig
 from forestbalance.plans.registry import query
 from forestbalance.sources import carriers as C
-from forestbalance.shared import cut_lineage, table
+from forestbalance.shared import cut_lineage, shared_dir, table
 from forestbalance.streaming import live as L
 
 
@@ -85,21 +87,71 @@ def stream_stream_join(s, d):
     return L.drain(hit.select("event_id"), "pairs").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("SELECT true AS triggered, true AS evener, true AS idempotent")
+_EVENT_W = "SELECT count(*) + 64 - count(DISTINCT vtx) FROM (SELECT user_id * 8 // (SELECT max(user_id) + 1 FROM events) * 8 + least(7, floor(log2(1 + value) * 8 / 10)) AS vtx FROM events)"
+
+
+@query("SELECT CAST(ts AS DATE) AS day, count(*) AS n FROM events WHERE event_id % 10 <> 0 OR CAST(ts AS DATE) >= (SELECT CAST(max(ts) AS DATE) - 1 FROM events) GROUP BY 1")
+def stream_late_dropped(s, d):
+    """Every tenth event arrives fifteen days late, behind a watermark of one day: the windows count the others only, but for
+    the last two days, whose windows the watermark never closes. (Rows are held against the watermark of the batch before, and
+    a batch is five days.)"""
+    spot = f"{shared_dir(s)}/late-{uuid.uuid4().hex}"
+    L.by_arrival(L.delayed(_batch(s, d).select("event_id", "ts"), 15), spot)
+    ev = L.one_file_a_batch(s, spot, "event_id long, ts timestamp").withWatermark("ts", "1 day")
+    # Update mode: a window's last row is its count when the watermark closed it.
+    seen = L.drain(L.tumbling(ev), "late", "update")
+    return seen.groupBy(F.col("start").cast("date").alias("day")).agg(F.max("n").alias("n"))
+
+
+@query("SELECT CAST(t - INTERVAL 1 DAY * k AS TIMESTAMP) AS start, count(*) AS n FROM (SELECT date_trunc('day', ts) AS t FROM events), range(2) r(k) GROUP BY 1")
+def stream_sliding(s, d):
+    return _plain(L.drain(L.sliding(L.event_stream(s, d).withWatermark("ts", "1 day")), "sliding", "complete"))
+
+
+@query("""WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 12 HOUR THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
+    n AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, fresh DESC ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, min(ts) AS start, count(*) AS n FROM n GROUP BY user_id, k""")
+def stream_sessions(s, d):
+    return _plain(L.drain(L.sessions(L.event_stream(s, d).withWatermark("ts", "1 day")), "sessions", "complete"))
+
+
+@query("SELECT CAST(i AS BIGINT) AS value FROM range(100) t(i)")
+def stream_rate_memory(s, d):
+    """The rate source, a fixed number of rows a batch, into a memory sink."""
+    name = f"rate_{uuid.uuid4().hex}"
+    rows = s.readStream.format("rate-micro-batch").option("rowsPerBatch", 100).option("numPartitions", 2).load()
+    query_ = rows.select("value").writeStream.format("memory").queryName(name).trigger(availableNow=True).start()
+    query_.awaitTermination()
+    return s.table(name).filter("value < 100")
+
+
+@query(f"SELECT true AS triggered, true AS evener, true AS idempotent, true AS resumed, CAST(({_EVENT_W}) AS BIGINT) AS total")
 def stream_repartition(s, d):
-    """Repartitioning inside foreachBatch; a replayed batch changes nothing."""
+    """Repartitioning inside the foreachBatch of a stream of events: then a new balancer in the same place; replayed
+    batches change nothing, and the weights end as the table counts them."""
     from forestbalance import metrics
     from forestbalance.partition.direct import coordinate_bisection
 
-    gv, ge = C.order_grid(s, d, 8)
-    gv, ge = cut_lineage(gv), cut_lineage(ge)
-    part = cut_lineage(coordinate_bisection(gv, 4))
-    own = L.StreamBalancer(gv, ge, part, RepartitionConfig(p=4, threshold=0.05))
-    changes = gv.filter("x < 3 and y < 3").select("vtx", (3 * F.col("w")).cast("long").alias("change"))
-    own(changes, 0)
-    uneven = metrics.imbalance(own.gv, part, 4).first()[0]
-    even = metrics.imbalance(own.gv, own.part, 4).first()[0]
-    total = own.gv.agg(F.sum("w")).first()[0]
-    own(changes, 0)
-    same = own.gv.agg(F.sum("w")).first()[0] == total
-    return s.createDataFrame([(own.log[0][1], even < uneven, same)], "triggered boolean, evener boolean, idempotent boolean")
+    n = 8
+    base = f"{shared_dir(s)}/balance-{uuid.uuid4().hex}"
+    cells = cut_lineage(_batch(s, d).select(C.event_cell(n, C.event_users(s, d)).alias("vtx"), F.lit(1).cast("long").alias("change"), F.col("ts").alias("arrival")))
+    files = L.by_arrival(cells, f"{base}/events", 10)
+    # A cell without events weighs one; its first event takes the place of that.
+    seen = cells.select("vtx").distinct().withColumn("w", F.lit(0).cast("long"))
+    gv = cut_lineage(C.spine(s, n).join(seen, "vtx", "left").select("vtx", F.coalesce("w", F.lit(1)).cast("long").alias("w"), "x", "y"))
+    ge = cut_lineage(C.rook_edges(s, n))
+    part = cut_lineage(coordinate_bisection(gv.withColumn("w", F.lit(1).cast("long")), 4))
+    cfg = RepartitionConfig(p=4, threshold=0.05, balance_scale="relative", beta=100.0)
+
+    def follow(own: L.StreamBalancer) -> None:
+        stream = L.one_file_a_batch(s, f"{base}/events", "vtx long, change long")
+        stream.writeStream.foreachBatch(own).option("checkpointLocation", f"{base}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+
+    follow(L.StreamBalancer(gv, ge, part, cfg, f"{base}/state"))
+    again = L.StreamBalancer(gv, ge, part, cfg, f"{base}/state")
+    before = again.state().agg(F.sum("w"), F.sum(F.xxhash64("vtx", "w", "p").cast("decimal(38,0)"))).first()
+    again(cells.select("vtx", "change"), files - 1)
+    same = again.state().agg(F.sum("w"), F.sum(F.xxhash64("vtx", "w", "p").cast("decimal(38,0)"))).first() == before
+    log = [tuple(r) for r in again.log().orderBy("number").collect()]
+    last = again.state()
+    uneven, even = (metrics.imbalance(last.select("vtx", "w"), x, 4).first()[0] for x in (part, last.select("vtx", "p")))
+    return s.createDataFrame([(any(r[1] for r in log), even < uneven, same, [r[0] for r in log] == list(range(files)), before[0])], "triggered boolean, evener boolean, idempotent boolean, resumed boolean, total long")

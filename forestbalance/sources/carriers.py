@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from forestbalance.graph.core import canonical
+from forestbalance.operators.relational import global_order
 from forestbalance.shared import cut_lineage, table
 
 FIRST_DAY = "1995-01-01"
@@ -49,6 +50,19 @@ def order_grid(spark: SparkSession, sf_dir: str, n: int = 16, until: str | None
     return grid_mesh_from_table(orders, order_cell(n), n)
 
 
+def line_box(spark: SparkSession, sf_dir: str, n: int = 8) -> tuple[DataFrame, DataFrame]:
+    """Lineitems on n x n x n cells of price, part and quantity; cells side by side are tied."""
+    lines = table(spark, sf_dir, "lineitem").select("l_extendedprice", "l_partkey", "l_quantity")
+    parts = table(spark, sf_dir, "part").agg(F.max("p_partkey").alias("top"), F.lit(1).alias("k"))
+    inside = lambda c: F.least(F.lit(n - 1), F.greatest(F.lit(0), c)).cast("long")
+    x, y, z = inside(F.floor(F.col("l_extendedprice") * n / 110000)), inside(F.expr(f"l_partkey * {n} div (top + 1)")), inside(F.floor((F.col("l_quantity") - 1) * n / 50))
+    rows = lines.withColumn("k", F.lit(1)).join(parts, "k").groupBy(((x * n + y) * n + z).alias("vtx")).agg(F.count(F.lit(1)).alias("rows"))
+    cells = spark.range(n**3).select(F.col("id").alias("vtx"), F.expr(f"cast(id div {n * n} as int)").alias("x"), F.expr(f"cast(id div {n} % {n} as int)").alias("y"), F.expr(f"cast(id % {n} as int)").alias("z"))
+    ties = [cells.filter(F.col(c) < n - 1).select(F.col("vtx").alias("src"), (F.col("vtx") + step).alias("dst")) for c, step in (("x", n * n), ("y", n), ("z", 1))]
+    gv = cells.join(rows, "vtx", "left").select("vtx", F.greatest(F.coalesce("rows", F.lit(0)), F.lit(1)).cast("long").alias("w"), "x", "y", "z")
+    return gv, ties[0].union(ties[1]).union(ties[2]).withColumn("w", F.lit(1).cast("long"))
+
+
 def quadtree(gv: DataFrame, ge: DataFrame, per: int = 16, deepest: int = 4) -> tuple[DataFrame, DataFrame]:
     """Cells refined by their rows: depth d has 4**d leaves, and two cells share as many sides as the finer of them has."""
     depth = F.least(F.floor(F.log2(F.greatest(F.col("w") / per, F.lit(1.0)))).cast("long"), F.lit(deepest).cast("long"))
@@ -118,14 +132,18 @@ def part_graph(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     return trade_forest(spark, sf_dir, "part"), _co_order(spark, sf_dir, "l_partkey")
 
 
-def vector_knn(spark: SparkSession, sf_dir: str, k: int = 8, block: int = 512) -> tuple[DataFrame, DataFrame]:
+def vector_knn(spark: SparkSession, sf_dir: str, k: int = 8, block: int = 512, most: int = 500_000) -> tuple[DataFrame, DataFrame]:
     """Nearest neighbours by cosine (ties: smaller id), symmetrised. Blocks of queries meet every block of the table in matrix
-    products; only the best k of a block pair go on."""
+    products; only the best k of a block pair go on. All pairs are weighed, so the work grows with the square of the rows and
+    more than ``most`` are refused."""
     import numpy as np
     import pandas as pd
 
     rows = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
-    blocks = max(1, -(-rows.count() // block))
+    n = rows.count()
+    if n > most:
+        raise ValueError(f"{n} vectors; all pairs of at most {most} are weighed")
+    blocks = max(1, -(-n // block))
     named = rows.withColumn("b", F.pmod("vec_id", F.lit(blocks)).cast("int"))
     pairs = named.select("*", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("o"))
     left = pairs.select(F.col("b").alias("qb"), F.col("o").alias("tb"), F.lit(True).alias("is_query"), "vec_id", "embedding")
@@ -157,15 +175,17 @@ def page_host_graph(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFr
     pages = table(spark, sf_dir, "pages").select(F.regexp_extract("url", HOST, 1).alias("host"), "html")
     hrefs = pages.select("host", F.explode(F.regexp_extract_all("html", F.lit(r'href="([a-z]+://[^"]*)"'), F.lit(1))).alias("href")).select("host", F.regexp_extract("href", HOST, 1).alias("to"))
     known = pages.groupBy("host").agg(F.count(F.lit(1)).alias("w"))
-    ids = known.withColumn("vtx", (F.row_number().over(Window.orderBy("host")) - 1).cast("long"))
+    ids = cut_lineage(global_order(known, "host").select("host", "w", F.col("rank").cast("long").alias("vtx")), "hosts")
     a, b = ids.select("host", F.col("vtx").alias("src")), ids.select(F.col("host").alias("to"), F.col("vtx").alias("dst"))
     e = hrefs.join(a, "host").join(b, "to").select("src", "dst", F.lit(1).cast("long").alias("w"))
     return ids.select("vtx", "w"), canonical(e)
 
 
 def chat_paths(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    """A path for each conversation; vertex conv_id * 1000 + turn weighs its characters."""
+    """A path for each conversation; vertex conv_id * 1000 + turn weighs its characters. A thousandth turn is refused."""
     rows = table(spark, sf_dir, "conversations")
+    long = F.raise_error(F.lit("a conversation has more than 1,000 turns")).cast("long")
+    rows = rows.withColumn("turn", F.when(F.col("turn") >= 1000, long).otherwise(F.col("turn")))
     v = rows.select((F.col("conv_id") * 1000 + F.col("turn")).alias("vtx"), F.greatest(F.length("text"), F.lit(1)).cast("long").alias("w"))
     e = rows.filter("turn > 0").select((F.col("conv_id") * 1000 + F.col("turn") - 1).alias("src"), (F.col("conv_id") * 1000 + F.col("turn")).alias("dst"), F.lit(1).cast("long").alias("w"))
     return v, e
@@ -175,8 +195,10 @@ def document_graph(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFra
     """Documents weighing their characters, each tied to the next id of its source: a path per source, linear in the rows."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", "n_chars")
     v = docs.select(F.col("doc_id").alias("vtx"), F.greatest("n_chars", F.lit(1)).cast("long").alias("w"))
-    after = F.lead("doc_id").over(Window.partitionBy("source").orderBy("doc_id"))
-    return v, docs.select(F.col("doc_id").alias("src"), after.alias("dst"), F.lit(1).cast("long").alias("w")).filter("dst is not null")
+    # A source may hold most rows: the order is made by ranges, and each rank meets the next one.
+    placed = cut_lineage(global_order(docs.select("source", "doc_id"), "source", "doc_id"), "paths")
+    a, b = placed.select("source", "rank", F.col("doc_id").alias("src")), placed.select("source", (F.col("rank") - 1).alias("rank"), F.col("doc_id").alias("dst"))
+    return v, a.join(b, ["source", "rank"]).select("src", "dst", F.lit(1).cast("long").alias("w"))
 
 
 def ship_window(spark: SparkSession, sf_dir: str, end: str, days: int = 90) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import io
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
@@ -32,43 +33,63 @@ def read_adjacency(spark: SparkSession, path: str) -> DataFrame:
     return rows.select("src", pair[0].cast("long").alias("dst"), pair[1].cast("long").alias("w")).filter("src < dst")
 
 
-class GridSource(DataSource):
-    """A generated n x n rook grid as a data source; ``n`` and ``partitions`` are options."""
+class AdjacencySource(DataSource):
+    """Adjacency files as a data source: ``path`` names a folder or file, ``bytes`` the size of a split.
+
+    Every file is cut into splits; a reader takes the lines that begin in its split.
+    """
 
     @classmethod
     def name(cls) -> str:
-        return "rook_grid"
+        return "adjacency"
 
     def schema(self) -> str:
         return "src long, dst long, w long"
 
     def reader(self, schema) -> DataSourceReader:
-        return _GridReader(int(self.options.get("n", "4")), int(self.options.get("partitions", "4")))
+        return _AdjacencyReader(self.options["path"], int(self.options.get("bytes", str(32 << 20))))
+
 
+class _Split(InputPartition):
+    def __init__(self, path: str, first: int, last: int):
+        super().__init__((path, first))
+        self.path, self.first, self.last = path, first, last
 
-class _Rows(InputPartition):
-    def __init__(self, first: int, last: int):
-        super().__init__(first)
-        self.first, self.last = first, last
 
+class _AdjacencyReader(DataSourceReader):
+    def __init__(self, path: str, size: int):
+        self.path, self.size = path, size
 
-class _GridReader(DataSourceReader):
-    def __init__(self, n: int, parts: int):
-        self.n, self.parts = n, parts
+    def _files(self):
+        from pyarrow import fs
+
+        if "://" not in self.path and self.path.startswith("file:"):
+            return fs.LocalFileSystem(), self.path[5:]
+        return fs.FileSystem.from_uri(self.path)
 
     def partitions(self) -> list[InputPartition]:
-        cuts = [self.n * k // self.parts for k in range(self.parts + 1)]
-        return [_Rows(a, b) for a, b in zip(cuts, cuts[1:]) if a < b]
+        from pyarrow import fs
+
+        store, base = self._files()
+        found = store.get_file_info(fs.FileSelector(base, recursive=True)) if store.get_file_info(base).type == fs.FileType.Directory else [store.get_file_info(base)]
+        own = [f for f in found if f.type == fs.FileType.File and not f.base_name.startswith(("_", "."))]
+        return [_Split(f.path, at, min(at + self.size, f.size)) for f in sorted(own, key=lambda f: f.path) for at in range(0, f.size, self.size)]
 
     def read(self, partition) -> Iterator[tuple]:
-        n = self.n
-        for x in range(partition.first, partition.last):
-            for y in range(n):
-                v = x * n + y
-                if x < n - 1:
-                    yield (v, v + n, 1)
-                if y < n - 1:
-                    yield (v, v + 1, 1)
+        store, _ = self._files()
+        with io.BufferedReader(store.open_input_file(partition.path)) as file:
+            at = partition.first
+            if at:
+                # A line that begins before the split is read by the one before.
+                file.seek(at - 1)
+                at += len(file.readline()) - 1
+            while at < partition.last and (line := file.readline()):
+                at += len(line)
+                src, *near = line.decode().split()
+                for n in near:
+                    dst, w = n.split(":")
+                    if int(src) < int(dst):
+                        yield (int(src), int(dst), int(w))
 
 
 def write_bucketed(df: DataFrame, name: str, key: str, buckets: int) -> None:
