@@ -157,13 +157,13 @@ def w_moving_peak_mesh(s, d):
 
 @query("SELECT true AS less_than_relabelled, true AS less_than_scratch, true AS cut_alike, true AS cut_steady, true AS few_peaks")
 def w_moving_peak_shape(s, d):
-    """In sum over the 100 steps and all p the forest moves under 0.4 of permuted scratch; cuts within 1.2 of scratch's, and no
-    worse in the last quarter than in the first; at most one step in twenty moves over a tenth."""
+    """For every p the forest moves at most 0.27 of permuted scratch (published: 0.12 to 0.27), that less than scratch; cuts within
+    1.2 of scratch's, and no worse in the last quarter than in the first; at most two steps move over a tenth."""
     series = w_moving_peak_mesh(s, d)
     rows = W.summary(series)
     pick = lambda m: rows.filter(F.col("method") == m).select("p", F.col("moved").alias(f"moved_{m}"), F.col("avg_cut").alias(f"cut_{m}"), F.col("peaks").alias(f"peaks_{m}"))
     a = pick("forest").join(pick("relabelled"), "p").join(pick("scratch"), "p")
-    told = a.agg((F.sum("moved_forest") < 0.4 * F.sum("moved_relabelled")).alias("less_than_relabelled"), F.bool_and(F.col("moved_relabelled") < F.col("moved_scratch")).alias("less_than_scratch"), F.bool_and(F.col("cut_forest") < 1.2 * F.col("cut_scratch")).alias("cut_alike"), (F.sum("peaks_forest") <= 20).alias("few_peaks"))
+    told = a.agg(F.bool_and(F.col("moved_forest") <= 0.27 * F.col("moved_relabelled")).alias("less_than_relabelled"), F.bool_and(F.col("moved_relabelled") < F.col("moved_scratch")).alias("less_than_scratch"), F.bool_and(F.col("cut_forest") < 1.2 * F.col("cut_scratch")).alias("cut_alike"), (F.sum("peaks_forest") <= 2).alias("few_peaks"))
     # The trend: cuts relative to scratch's of the same step.
     one = lambda m: series.filter(F.col("method") == m).select("p", "step", F.col("cut").alias(m))
     ratio = one("forest").join(one("scratch"), ["p", "step"]).withColumn("r", F.col("forest") / F.col("scratch"))
