@@ -37,13 +37,13 @@ TO_128, TO_64, TO_32 = [4, 8, 16, 32, 64, 128], [4, 8, 16, 32, 64], [4, 8, 16, 3
 @query()
 def w_corner_quality_mesh(s, d):
     """2D corner problem at published size: 12,482 triangles, eight levels, 4 to 128 parts; through the trees and of the leaves."""
-    return _once(s, "corner_2d", lambda: W.mesh_series(W.mesh_sequence(s, "corner_2d", 79, 8), ["forest", "trees", "multilevel"], TO_128))
+    return _once(s, "corner_2d", lambda: W.mesh_series(W.mesh_sequence(s, "corner_2d", 79, 8), ["forest", "trees", "multilevel"], TO_128, passes=4))
 
 
 @query()
 def w_corner_quality_3d(s, d):
     """3D corner problem at published size: 9,504 tetrahedra, five levels, 4 to 128 parts."""
-    return _once(s, "corner_3d", lambda: W.mesh_series(W.mesh_sequence(s, "corner_3d", 12, 5, share=0.49), ["forest", "trees", "multilevel"], TO_128))
+    return _once(s, "corner_3d", lambda: W.mesh_series(W.mesh_sequence(s, "corner_3d", 12, 5, share=0.49), ["forest", "trees", "multilevel"], TO_128, passes=4))
 
 
 def _ratios(rows: DataFrame, method: str) -> DataFrame:

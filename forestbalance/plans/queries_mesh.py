@@ -243,3 +243,18 @@ def _bounds(own, part, snapped, per_root: int):
     load = metrics.part_loads(gv, leaf_snap, 2).agg((F.max("load") <= bound).alias("load_bounded"), F.lit(1).alias("k"))
     covers = snapped.agg((F.count_distinct("vtx") == 72).alias("covers"), F.lit(1).alias("k"))
     return ratio.join(load, "k").join(covers, "k").drop("k")
+
+
+@query("SELECT true AS accurate, true AS second_order")
+def mesh_solve_corner(s, d):
+    """The corner problem solved on two uniform refinements: the largest nodal error is small and falls about fourfold as the
+    mesh width is halved."""
+    from forestbalance.mesh.kernel import corner_field as exact
+    from forestbalance.mesh.solve import solve_p1
+
+    def worst(depth: int) -> float:
+        u = solve_p1(M.uniform_refine(M.lattice_mesh_2d(s, 16), depth), 16, exact)
+        return u.agg(F.max(F.abs(F.col("u") - corner_field(F.col("x"), F.col("y"))))).first()[0]
+
+    coarse, fine = worst(2), worst(4)
+    return s.createDataFrame([(fine < 5e-3, fine < coarse / 3)], "accurate boolean, second_order boolean")
