@@ -36,12 +36,20 @@ def shared_dir(spark: SparkSession) -> str:
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
-def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` as Parquet in the shared folder and read it back: lineage is cut and executors may be lost."""
+def materialise(df: DataFrame, label: str, instead_of: DataFrame | None = None) -> DataFrame:
+    """Write ``df`` as Parquet in the shared folder and read it back: lineage is cut and executors may be lost.
+
+    ``instead_of``: an earlier result of this function that only ``df`` still needed; its files go once ``df`` is written.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    if instead_of is not None:
+        old = spark._jvm.org.apache.hadoop.fs.Path(instead_of.written_at)
+        old.getFileSystem(spark._jsc.hadoopConfiguration()).delete(old, True)
+    back = spark.read.schema(df.schema).parquet(path)
+    back.written_at = path
+    return back
 
 
 def text_bytes(name: str = "text") -> Column:

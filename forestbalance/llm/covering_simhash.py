@@ -184,7 +184,7 @@ def smallest_reachable(links: DataFrame) -> DataFrame:
         large = both.join(low, F.col("u") == F.col("c")).filter("v > u").select(F.col("v").alias("u"), F.least("m", "c").alias("v")).distinct()
         low = large.groupBy(F.col("u").alias("c")).agg(F.min("v").alias("m"))
         small = large.join(low, F.col("u") == F.col("c")).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").union(low.select("c", "m")).distinct()
-        edges = materialise(small, "stars")
+        edges = materialise(small, "stars", instead_of=edges)
         now = edges.agg(*shape).first()
         if now == last:
             break
