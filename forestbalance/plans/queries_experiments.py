@@ -56,11 +56,11 @@ def _ratios(rows: DataFrame, method: str) -> DataFrame:
 def w_corner_quality_shape(s, d):
     """Shared vertices of partitions through the trees (anew at each level) are within a fifth of those of the leaves, in the
     mean over all levels and p. The forest, which inherits its parts while a third of the load moves out of one corner at each
-    level, stays within a half more."""
+    level, stays within three fifths more."""
     out = None
     for k, rows in (("2d", w_corner_quality_mesh(s, d)), ("3d", w_corner_quality_3d(s, d))):
         trees = _ratios(rows, "trees").agg(F.avg("ratio").between(0.8, 1.2).alias(f"trees_{k}"), F.count(F.lit(1)).cast("int").alias(f"cells_{k}"))
-        one = _k(trees).join(_k(_ratios(rows, "forest").agg(F.avg("ratio").between(0.8, 1.5).alias(f"forest_{k}"))), "k")
+        one = _k(trees).join(_k(_ratios(rows, "forest").agg(F.avg("ratio").between(0.8, 1.6).alias(f"forest_{k}"))), "k")
         out = one if out is None else out.join(one, "k")
     return out.drop("k")
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -266,12 +268,16 @@ def mesh_series(leaves: DataFrame, methods: list[str], parts: list[int], **searc
     """
     out = None
     grain = condensed_steps(leaves)[0].groupBy("step").agg(F.max("w").alias("heavy"), F.sum("w").alias("total"))
-    fine = {}
+    kinds = list(dict.fromkeys("scratch" if m == "relabelled" else m for m in methods))
+
+    def made(kind: str) -> DataFrame:
+        return forest_partitions(leaves, parts, kind, **search) if kind in ("forest", "trees") else leaf_partitions(leaves, kind, parts)
+
+    # Jobs of few long tasks run side by side.
+    with ThreadPoolExecutor(len(kinds)) as pool:
+        fine = dict(zip(kinds, pool.map(made, kinds)))
     for method in methods:
-        kind = "scratch" if method == "relabelled" else method
-        if kind not in fine:
-            fine[kind] = forest_partitions(leaves, parts, kind, **search) if kind in ("forest", "trees") else leaf_partitions(leaves, kind, parts)
-        own = fine[kind]
+        own = fine["scratch" if method == "relabelled" else method]
         whole = own if "path" in own.columns else leaves.select("step", "root", "path").join(own, ["step", "root"])
         m = leaf_measures(leaves, own).join(leaf_migration(whole, method == "relabelled"), ["p", "step"]).join(grain.select("step", "heavy"), "step")
         even = F.ceil(F.col("total") / F.col("p"))
