@@ -83,3 +83,18 @@ def test_event_steps_reach_the_last_day(spark, sf, tmp_path):
     ev.union(later).write.parquet(f"{tmp_path}/events.parquet")
     steps = [r["step"] for r in _event_steps(spark, str(tmp_path)).select("step").distinct().collect()]
     assert sorted(steps) == list(range(50))
+
+
+def test_range_frame_rounds_to_the_nearest_second(spark, tmp_path):
+    con = duckdb.connect()
+    times = ["00:00:00.4", "00:00:00.5", "00:00:01.5", "00:00:02.5", "00:00:02.500001"]
+    both = [f"TIMESTAMP '2024-01-0{day} {t}'" for day in (1, 2) for t in times] + ["TIMESTAMP '1969-12-31 23:59:58.5'"]
+    con.sql(f"COPY (SELECT row_number() OVER () AS event_id, t AS ts, CAST(1 AS BIGINT) AS user_id FROM (SELECT unnest([{', '.join(both)}]) AS t)) TO '{tmp_path}/events.parquet'")
+    con.sql(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet'")
+    want = rows(con.sql(SQL["op_range_frame"]).df())
+    for zone in ("UTC", "America/New_York"):
+        spark.conf.set("spark.sql.session.timeZone", zone)
+        try:
+            assert rows(QUERIES["op_range_frame"](spark, str(tmp_path)).toPandas()) == want
+        finally:
+            spark.conf.set("spark.sql.session.timeZone", "UTC")
