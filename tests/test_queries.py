@@ -98,3 +98,18 @@ def test_range_frame_rounds_to_the_nearest_second(spark, tmp_path):
             assert rows(QUERIES["op_range_frame"](spark, str(tmp_path)).toPandas()) == want
         finally:
             spark.conf.set("spark.sql.session.timeZone", "UTC")
+
+
+#: Queries on graphs and meshes that a given table carries.
+CARRIED = {
+    "boundary_grid": "orders",
+    #end
+}
+
+
+@pytest.mark.parametrize("name", sorted(CARRIED))
+def test_query_reads_its_table(name, spark, sf, duck):
+    found = QUERIES[name](spark, sf)
+    assert any(f"/{CARRIED[name]}.parquet" in f for f in found.inputFiles())
+    if name in SQL:
+        assert rows(found.toPandas()) == rows(duck.sql(SQL[name]).df())
