@@ -103,6 +103,7 @@ def test_range_frame_rounds_to_the_nearest_second(spark, tmp_path):
 #: Queries on graphs and meshes that a given table carries.
 CARRIED = {
     "boundary_grid": "orders",
+    "coarse_graph_order_grid": "orders",
     #end
 }
 
