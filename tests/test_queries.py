@@ -104,6 +104,7 @@ def test_range_frame_rounds_to_the_nearest_second(spark, tmp_path):
 CARRIED = {
     "boundary_grid": "orders",
     "coarse_graph_order_grid": "orders",
+    "competitive_load_bounds": "lineitem",
     #end
 }
 
