@@ -105,6 +105,7 @@ CARRIED = {
     "boundary_grid": "orders",
     "coarse_graph_order_grid": "orders",
     "competitive_load_bounds": "lineitem",
+    "contract_edges": "orders",
     #end
 }
 
