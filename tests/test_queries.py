@@ -106,6 +106,7 @@ CARRIED = {
     "coarse_graph_order_grid": "orders",
     "competitive_load_bounds": "lineitem",
     "contract_edges": "orders",
+    "corner_field_grid": "orders",
     #end
 }
 
