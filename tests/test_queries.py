@@ -107,6 +107,7 @@ CARRIED = {
     "competitive_load_bounds": "lineitem",
     "contract_edges": "orders",
     "corner_field_grid": "orders",
+    "diffusive_flow_path": "orders",
     #end
 }
 
