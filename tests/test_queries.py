@@ -108,6 +108,7 @@ CARRIED = {
     "contract_edges": "orders",
     "corner_field_grid": "orders",
     "diffusive_flow_path": "orders",
+    "error_indicator_base": "orders",
     #end
 }
 
