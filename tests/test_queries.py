@@ -109,6 +109,7 @@ CARRIED = {
     "corner_field_grid": "orders",
     "diffusive_flow_path": "orders",
     "error_indicator_base": "orders",
+    "mesh_base_counts": "orders",
     #end
 }
 
