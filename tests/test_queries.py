@@ -110,6 +110,7 @@ CARRIED = {
     "diffusive_flow_path": "orders",
     "error_indicator_base": "orders",
     "mesh_base_counts": "orders",
+    "mesh_base_counts_3d": "lineitem",
     #end
 }
 
