@@ -111,6 +111,7 @@ CARRIED = {
     "error_indicator_base": "orders",
     "mesh_base_counts": "orders",
     "mesh_base_counts_3d": "lineitem",
+    "mesh_base_dual": "orders",
     #end
 }
 
