@@ -112,6 +112,7 @@ CARRIED = {
     "mesh_base_counts": "orders",
     "mesh_base_counts_3d": "lineitem",
     "mesh_base_dual": "orders",
+    "mesh_jittered": "orders",
     #end
 }
 
