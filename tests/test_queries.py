@@ -113,7 +113,7 @@ CARRIED = {
     "mesh_base_counts_3d": "lineitem",
     "mesh_base_dual": "orders",
     "mesh_jittered": "orders",
-    #end
+    "mesh_solve_corner": "lineitem",
 }
 
 
