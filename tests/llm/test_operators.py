@@ -674,6 +674,23 @@ def test_quality_of_labelled_documents_held_out(spark):
     assert share[1] >= 0.98 and share[0] <= 0.05
 
 
+def test_forest_and_threshold_come_from_all_rows(spark):
+    r = np.random.default_rng(3)
+    width = len(quality_forest.SHAPE)
+    table = np.round(r.random((9_000, width)) ** 6, 3)
+    df = spark.createDataFrame(table.tolist(), list(quality_forest.SHAPE)).repartition(5)
+    wide, plain = quality_forest.IsolationForest(8).fit_all(df), quality_forest.IsolationForest(8).fit(table)
+    assert all(np.array_equal(a, b) for s, t in zip(wide.grown, plain.grown) for a, b in zip(s, t))
+    # Each leaf's depth follows from how many of all rows it holds.
+    for tree, held in zip(plain.grown, plain.leaf_counts(table, np.ones(9_000))):
+        assert held.sum() == 9_000 and (held[(tree[0] < 0) & (tree[3] == np.floor(tree[3]))] * 512 / 9_000 < 2).all()
+    scores, good = np.round(r.random(30_000), 3), r.random(30_000) < 0.9
+    scores = np.where(good, scores * 0.9, scores)
+    rows = spark.createDataFrame([(float(s), bool(g), 1) for s, g in zip(scores, good)], "score double, good boolean, n long")
+    assert quality_forest.calibrate_all(rows) == quality_forest.calibrate(scores, good) < 1
+    assert quality_forest.calibrate_all(rows.filter("good")) == quality_forest.calibrate_all(rows.limit(0)) == 2.0
+
+
 def test_urls_held_out(spark):
     pages = spark.read.parquet("/root/testdata/sf0.1/pages.parquet")
     # Both classes weigh the same in learning, so their shares of right verdicts count alike.
