@@ -1,7 +1,9 @@
-"""Near copies by Jaccard similarity of word shingles, for the pipeline: banded minimum hashes propose, exact sets decide.
+"""Near copies by Jaccard similarity of word shingles, for the pipeline: op1's SimHash with covering masks and, for pairs of
+more differing bits, banded minimum hashes propose; exact sets decide.
 
-Texts of equal shingle sets form one class. A class has BANDS keys of ROWS minimum hashes each; two sets of similarity s
-share a key with probability 1 - (1 - s**ROWS)**BANDS, 0.99994 at 0.8. Classes connected by shared keys are a candidate
+Texts of equal shingle sets form one class. A class has the SimHash of its text of smallest id (classes within RADIUS bits
+meet with certainty), and BANDS keys of ROWS minimum hashes each; two sets of similarity s
+share a key with probability 1 - (1 - s**ROWS)**BANDS, 0.99994 at 0.8. Classes connected by close fingerprints or shared keys are a candidate
 group, inside which every pair at the wanted similarity is found exactly, whatever keys it shares.
 """
 
@@ -17,7 +19,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import map_rows, materialise, text_bytes
-from .covering_simhash import SEED, smallest_reachable
+from .covering_simhash import SEED, _signed, covering_links, fingerprint, smallest_reachable
 
 WORDS = 5
 SIMILAR = 0.8
@@ -133,6 +135,17 @@ def _decider(words: int, similar: float):
     return run
 
 
+def proposals(classes: DataFrame) -> DataFrame:
+    """Links (u, v) between classes (cls, fp, bands) that may be near: fingerprints within the radius, or a shared band."""
+    prints = materialise(classes.groupBy("fp").agg(F.min("cls").alias("first")), "fingerprints")
+    of = lambda end: prints.select(F.col("fp").alias(f"fp_{end}"), F.col("first").alias(end))
+    near = covering_links(prints.select("fp")).select(F.col("u").alias("fp_u"), F.col("v").alias("fp_v")).join(of("u"), "fp_u").join(of("v"), "fp_v").select("u", "v")
+    same = classes.join(prints, "fp").select(F.col("cls").alias("u"), F.col("first").alias("v"))
+    keyed = classes.select("cls", F.posexplode("bands").alias("band", "key"))
+    first = F.min("cls").over(Window.partitionBy("band", "key").orderBy("cls"))
+    return near.union(same).union(keyed.select(F.col("cls").alias("u"), first.alias("v"))).filter("u <> v").distinct()
+
+
 def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, similar: float = SIMILAR) -> DataFrame:
     """One row per document: id, ``mark`` (XXH64 of its text, null as empty), ``component_id``, the smallest id reachable over
     pairs of at least ``similar``, and ``component``, a key of what is connected (ids may repeat, keys do not).
@@ -144,18 +157,15 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     def worker():
         def act(texts: list) -> list[tuple]:
             held = [shingles(t, words) for t in texts]
-            return [(class_key(h), band_keys(h)) for h in held]
+            return [(class_key(h), _signed(fingerprint(t, words)), band_keys(h)) for t, h in zip(texts, held)]
 
         return act
 
     # The text goes to the workers under the name of a column it is replaced by, hence once.
     named = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text_bytes(text_col)).alias("mark"), text_bytes(text_col).alias("cls"))
-    prints = materialise(map_rows(named, F.col("cls"), worker, [("cls", "binary", pa.binary()), ("bands", "array<bigint>", pa.list_(pa.int64()))]), "prints")
-    classes = materialise(prints.groupBy("cls").agg(F.min("doc_id").alias("low"), F.first("bands").alias("bands")), "classes")
-    keyed = classes.select("cls", F.posexplode("bands").alias("band", "key"))
-    first = F.min("cls").over(Window.partitionBy("band", "key").orderBy("cls"))
-    links = keyed.select(F.col("cls").alias("u"), first.alias("v")).filter("u <> v").distinct()
-    roots = smallest_reachable(links)
+    prints = materialise(map_rows(named, F.col("cls"), worker, [("cls", "binary", pa.binary()), ("fp", "long", pa.int64()), ("bands", "array<bigint>", pa.list_(pa.int64()))]), "prints")
+    classes = materialise(prints.groupBy("cls").agg(F.min("doc_id").alias("low"), F.min_by("fp", F.struct("doc_id", "mark", "fp")).alias("fp"), F.first("bands").alias("bands")), "classes")
+    roots = smallest_reachable(proposals(classes))
     group = roots.select(F.col("v").alias("c"), "root").union(roots.select(F.col("root").alias("c"), "root").distinct())
     members = materialise(classes.select("cls", "low").join(group, F.col("cls") == F.col("c")).select("cls", "low", "root"), "members")
     # By shuffle at every size: what is broadcast today would not be tomorrow.

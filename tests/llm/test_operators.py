@@ -507,6 +507,14 @@ def _components(texts):
     return top
 
 
+def test_near_copies_are_proposed_by_fingerprints_too(spark):
+    from forestbalance.llm import near_copies
+
+    rows = [(b"a", 0, [1]), (b"b", 0b111, [2]), (b"c", 0b111, [3]), (b"d", -1, [4]), (b"e", 0x0FF0, [4]), (b"f", 0x5555, [5])]
+    found = {tuple(map(bytes, r)) for r in near_copies.proposals(spark.createDataFrame(rows, "cls binary, fp long, bands array<long>")).collect()}
+    assert {frozenset(p) for p in found} == {frozenset(p) for p in ((b"a", b"b"), (b"b", b"c"), (b"d", b"e"))}
+
+
 def test_pipeline_removes_near_copies_at_similarity_0_8(spark):
     import corpus_pipeline
 
